@@ -5,6 +5,7 @@ from __future__ import annotations
 from importlib import import_module
 
 _HOMES = {
+    "op1_repeats": "repeats",
     "op2_url_filter": "url_filter", "op3_shard": "shard", "op4_pack": "pack", "op5_simhash": "simhash", "op6_toxicity": "toxicity", "op7_decontaminate": "decontaminate",
     "op8_secrets": "secrets", "op9_exact_dedup": "exact", "op10_language": "language",
 }
