@@ -54,3 +54,21 @@ def parts(spark: SparkSession) -> int:
 def lower_ascii(col):
     """Lower-case A-Z only."""
     return F.translate(col, UPPER, LOWER)
+
+
+#: Row keys (16 bytes each) up to this many are broadcast, more are joined by a shuffle.
+BROADCAST_KEYS = 1_000_000
+
+
+def row_key(id_col: str = "doc_id", text_col: str = "text"):
+    """What tells rows apart, even where ids are null or repeat: id and a hash of the text."""
+    return F.struct(F.col(id_col).cast("long").alias("id"), F.xxhash64(text_col).alias("mark"))
+
+
+def without_rows(docs: DataFrame, keys: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Rows of `docs` whose key is not in `keys(key)`."""
+    gone = materialise(keys.select("key.id", "key.mark").distinct(), "dropped-rows").withColumnsRenamed({"id": "__id", "mark": "__mark"})
+    if gone.count() <= BROADCAST_KEYS:
+        gone = F.broadcast(gone)
+    met = F.col(id_col).cast("long").eqNullSafe(F.col("__id")) & (F.xxhash64(text_col) == F.col("__mark"))
+    return docs.join(gone, met, "left_anti")

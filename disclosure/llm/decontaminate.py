@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import materialise, table
+from disclosure.llm.common import materialise, row_key, table, without_rows
 
 #: Words compared around a hit, and the share of them that must agree.
 WINDOW, SIMILARITY = 20, 0.8
@@ -88,6 +88,12 @@ def find_leaks(docs: DataFrame, tests: DataFrame, id_col: str = "doc_id", text_c
     )
 
 
+def drop_leaks(docs: DataFrame, tests: DataFrame, id_col: str = "doc_id", text_col: str = "text", **settings) -> DataFrame:
+    """`docs` without the rows that repeat a passage of a test text."""
+    keyed = docs.select(row_key(id_col, text_col).alias("key"), F.col(text_col).alias("text"))
+    return without_rows(docs, find_leaks(keyed, tests, id_col="key", text_col="text", **settings).select("key"), id_col, text_col)
+
+
 def op7_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every (document, benchmark item) pair where a passage of the item stands in the document."""
     return find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))

@@ -6,20 +6,22 @@ import hashlib
 from collections.abc import Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
+import xxhash
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import materialise, parts, table
+from disclosure.llm.common import materialise, parts, row_key, table, without_rows
 
 #: Bytes of a block.
 BLOCK = 8192
 #: A name is level, partition and rank in this many bits for each of the last two.
 RANK_BITS, PART_BITS = 34, 22
 
-_OWNER = pa.struct([("row", pa.int64()), ("doc", pa.int64()), ("idx", pa.int32()), ("n", pa.int32()), ("sha", pa.string())])
+_OWNER = pa.struct([("row", pa.int64()), ("doc", pa.int64()), ("idx", pa.int32()), ("n", pa.int32()), ("sha", pa.string()), ("mark", pa.int64())])
 _CUT = pa.schema([("key", pa.binary()), ("owners", pa.list_(_OWNER))])
-_NAMED = pa.schema([("row", pa.int64()), ("doc", pa.int64()), ("idx", pa.int32()), ("n", pa.int32()), ("sha", pa.string()), ("name", pa.int64())])
+_NAMED = pa.schema([("row", pa.int64()), ("doc", pa.int64()), ("idx", pa.int32()), ("n", pa.int32()), ("sha", pa.string()), ("mark", pa.int64()), ("name", pa.int64())])
 _PAIR_NAMES = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("name", pa.int64())])
 
 
@@ -29,17 +31,20 @@ def _cutter(block: int):
         for batch in batches:
             owners: dict[bytes, list] = {}
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                raw = (text.as_buffer().to_pybytes() if text.is_valid else b"").lower()  # bytes.lower changes A-Z only
+                given = text.as_buffer().to_pybytes() if text.is_valid else b""
+                mark = xxhash.xxh64_intdigest(given, 42) if text.is_valid else 42  # as xxhash64 of the column
+                mark -= (mark >> 63) << 64
+                raw = given.lower()  # bytes.lower changes A-Z only
                 n = max(1, -(-len(raw) // block))
                 sha = hashlib.sha256(raw).hexdigest()
                 for i in range(n):
-                    owners.setdefault(raw[i * block : (i + 1) * block], []).append((row, doc, i, n, sha if i == 0 else None))
+                    owners.setdefault(raw[i * block : (i + 1) * block], []).append((row, doc, i, n, sha if i == 0 else None, mark))
                 row += 1
             # copies inside a batch travel as one block with several owners
             keys = list(owners)
             for at in range(0, len(keys), 1024):
                 some = keys[at : at + 1024]
-                lists = [[dict(zip(("row", "doc", "idx", "n", "sha"), o, strict=True)) for o in owners[k]] for k in some]
+                lists = [[dict(zip(("row", "doc", "idx", "n", "sha", "mark"), o, strict=True)) for o in owners[k]] for k in some]
                 yield pa.record_batch([pa.array(some, pa.binary()), pa.array(lists, pa.list_(_OWNER))], schema=_CUT)
 
     return cut
@@ -62,13 +67,7 @@ def _ranker(level: int, keys: int):
                 yield pa.record_batch([batch.column(0), batch.column(1), got], schema=_PAIR_NAMES)
                 continue
             lists = batch.column(1)
-            flat, owner = lists.flatten(), lists.value_parent_indices() if hasattr(lists, "value_parent_indices") else None
-            if owner is None:
-                import pyarrow.compute as pc
-
-                owner = pc.list_parent_indices(lists)
-            fields = flat.flatten()
-            yield pa.record_batch([*fields, got.take(owner)], schema=_NAMED)
+            yield pa.record_batch([*lists.flatten().flatten(), got.take(pc.list_parent_indices(lists))], schema=_NAMED)
 
     return rank
 
@@ -76,7 +75,7 @@ def _ranker(level: int, keys: int):
 def name_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block: int = BLOCK) -> DataFrame:
     """One integer name a row: equal for rows whose texts are equal after lower-casing A-Z, else different.
 
-    Returns row, doc, sha (of the normalised text) and name. Texts are cut into blocks of `block`
+    Returns row, doc, sha (of the normalised text), mark (hash of the text as given) and name. Texts are cut into blocks of `block`
     bytes; blocks are dealt by hash, sorted, and numbered where they differ, so a name stands for
     the bytes themselves and cannot collide. Names of neighbouring blocks are paired and named
     again until each text has one; a name holds its level, hence texts of different block counts
@@ -86,12 +85,12 @@ def name_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     n = max(parts(spark), 1)
     if n >= 1 << PART_BITS:
         raise ValueError("too many shuffle partitions for the bits of a name")
-    cut = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("binary")).mapInArrow(_cutter(block), "key binary, owners array<struct<row:long,doc:long,idx:int,n:int,sha:string>>")
+    cut = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("binary")).mapInArrow(_cutter(block), "key binary, owners array<struct<row:long,doc:long,idx:int,n:int,sha:string,mark:long>>")
     sorted_blocks = cut.repartition(n, "key").sortWithinPartitions("key")
-    named = sorted_blocks.mapInArrow(_ranker(0, 1), "row long, doc long, idx int, n int, sha string, name long")
+    named = sorted_blocks.mapInArrow(_ranker(0, 1), "row long, doc long, idx int, n int, sha string, mark long, name long")
     named = materialise(named, "block-names")
     most = named.agg(F.max("n")).first()[0] or 1
-    info = named.where("idx = 0").select("row", "doc", "sha")
+    info = named.where("idx = 0").select("row", "doc", "sha", "mark")
     done = named.where("n = 1").select("row", "name")
     now = named.where("n > 1").select("row", "idx", "n", "name")
     level = 0
@@ -113,7 +112,7 @@ def name_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         most = -(-most // 2)
     if level:
         return info.join(done, "row")
-    return named.select("row", "doc", "sha", "name")
+    return named.select("row", "doc", "sha", "mark", "name")
 
 
 def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block: int = BLOCK) -> DataFrame:
@@ -121,14 +120,32 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
     Where rows repeat with the same id, exactly one of them stays. Empty tables give empty results.
     """
-    named = materialise(name_documents(docs, id_col, text_col, block), "identities")
-    groups = named.groupBy("name").agg(F.max(F.struct("doc", "row")).alias("top"), F.count("*").alias("group_size"))
-    return named.join(groups, "name").select(
+    return _judged(docs, id_col, text_col, block).select(
         F.col("doc").alias(id_col), F.col("top.doc").alias("keep_id"), "group_size",
         (F.col("row") == F.col("top.row")).alias("kept"), F.col("sha").alias("text_sha256"),
     )
 
 
+def _judged(docs: DataFrame, id_col: str, text_col: str, block: int) -> DataFrame:
+    named = materialise(name_documents(docs, id_col, text_col, block), "identities")
+    groups = named.groupBy("name").agg(F.max(F.struct("doc", "row")).alias("top"), F.count("*").alias("group_size"))
+    return named.join(groups, "name")
+
+
+def drop_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block: int = BLOCK) -> DataFrame:
+    """`docs` with one row of each group of equal texts, the one that exact_groups keeps."""
+    judged = materialise(_judged(docs, id_col, text_col, block).select(F.struct(F.col("doc").alias("id"), "mark").alias("key"), (F.col("row") == F.col("top.row")).alias("kept")), "judged")
+    by_key = judged.groupBy("key").agg(F.max("kept").alias("kept"), F.count("*").alias("n"))
+    out = without_rows(docs, by_key.where("not kept").select("key"), id_col, text_col)
+    twins = by_key.where("kept and n > 1").select("key")
+    if not twins.limit(1).count():
+        return out
+    # identical rows cannot be told apart by key: of those, any one stays
+    single = without_rows(out, twins, id_col, text_col)
+    again = out.withColumn("__key", row_key(id_col, text_col)).join(twins, F.col("__key") == F.col("key"), "left_semi")
+    return single.unionByName(again.dropDuplicates(["__key"]).drop("__key"))
+
+
 def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Exact groups of all `documents`."""
     return exact_groups(table(spark, sf_dir, "documents"))

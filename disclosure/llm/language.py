@@ -9,6 +9,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from disclosure.llm.common import table
 
@@ -25,7 +26,7 @@ _LETTER = re.compile(r"[^\W\d_]")
 _FOLD = np.arange(256, dtype=np.uint8)
 _FOLD[65:91] += 32
 _FOLD[[b for b in range(128) if not (97 <= _FOLD[b] <= 122)]] = 32
-_OUT = pa.schema([("doc_id", pa.int64()), ("lang_pred", pa.string()), ("score", pa.float64()), ("languages", pa.string())])
+_NEW = (pa.string(), pa.float64(), pa.string())
 
 
 def trigram_buckets(raw: np.ndarray) -> np.ndarray:
@@ -133,10 +134,12 @@ def mixtures(ll: np.ndarray, per: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _predictor(model: LanguageModel):
+    """Adds three columns to batches whose first column is the text."""
+
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), batch.column(1)
-            out: list = [(d, UNKNOWN, 0.0, "") for d in ids]
+            texts = batch.column(0)
+            out: list = [(UNKNOWN, 0.0, "")] * len(texts)
             lls, pers, rows = [], [], []
             group: list[tuple[int, bytes]] = []
 
@@ -173,8 +176,9 @@ def _predictor(model: LanguageModel):
                 pi, chosen = mixtures(ll, per)
                 top = pi.argmax(1)
                 for j, i in enumerate(at):
-                    out[i] = (ids[i], model.names[top[j]], float(min(1.0, pi[j, top[j]])), ",".join(n for n, c in zip(model.names, chosen[j], strict=True) if c))
-            yield pa.record_batch([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), _OUT, strict=True)] if out else [pa.array([], f.type) for f in _OUT], schema=_OUT)
+                    out[i] = (model.names[top[j]], float(min(1.0, pi[j, top[j]])), ",".join(n for n, c in zip(model.names, chosen[j], strict=True) if c))
+            new = [pa.array(c, t) for c, t in zip(zip(*out, strict=True), _NEW, strict=True)] if out else [pa.array([], t) for t in _NEW]
+            yield pa.RecordBatch.from_arrays([*batch.columns[1:], *new], names=[*batch.schema.names[1:], "lang_pred", "score", "languages"])
 
     return predict
 
@@ -195,13 +199,26 @@ def fit_languages(labelled: DataFrame, lang_col: str = "lang", text_col: str = "
     return LanguageModel(names, counts)
 
 
-def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
-    """Predicted language, its share of the text, and the chosen language set, for every row.
+def with_language(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> DataFrame:
+    """`docs` with lang_pred, score and languages added: the likeliest language, its share of the text, the chosen set.
 
     Null text, or text without a letter, is `und` with score 0. One pass, no shuffle.
     """
-    out = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")).mapInArrow(_predictor(model), "doc_id long, lang_pred string, score double, languages string")
-    return out.withColumnRenamed("doc_id", id_col)
+    schema = StructType([*docs.schema.fields, *StructType.fromDDL("lang_pred string, score double, languages string").fields])
+    return docs.select(F.col(text_col).alias("__text"), "*").mapInArrow(_predictor(model), schema)
+
+
+def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, lang_pred, score, languages) of every row; repeated rows and null ids stay as they are."""
+    out = docs.select(F.col(text_col).cast("string").alias("__text"), F.col(id_col).cast("long").alias("id"))
+    return out.mapInArrow(_predictor(model), "id long, lang_pred string, score double, languages string").withColumnRenamed("id", id_col)
+
+
+def drop_unknown(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> DataFrame:
+    """`docs` without the rows whose language is `und`: null text and text without a letter."""
+    own = [f"c{i}" for i in range(len(docs.columns))]  # names of the input may clash with the added ones
+    found = with_language(docs.toDF(*own), model, own[docs.columns.index(text_col)])
+    return found.where(F.col("lang_pred") != UNKNOWN).select(*own).toDF(*docs.columns)
 
 
 def training_rows(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:

@@ -12,14 +12,14 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import materialise, table
+from disclosure.llm.common import materialise, table, without_rows
 
 SHINGLE, MAX_BITS, SEED = 4, 4, 42
 #: Fingerprints of one posting list that a task compares at once; longer lists are dealt out in pairs of blocks.
 BLOCK = 2000
 _SPACE = re.compile(rb"[\x20\x09-\x0D]+")
 _BITS = np.arange(64, dtype=np.uint64)
-_PRINT = pa.schema([("doc_id", pa.int64()), ("fp", pa.int64())])
+_PRINT = pa.schema([("doc_id", pa.int64()), ("mark", pa.int64()), ("fp", pa.int64())])
 _LINK = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
 
@@ -43,8 +43,8 @@ def fingerprint(raw: bytes, width: int = SHINGLE) -> int:
 
 def _prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        fps = np.array([fingerprint(t.as_buffer().to_pybytes().lower()) if t.is_valid else 0 for t in batch.column(1)], np.uint64)
-        yield pa.record_batch([batch.column(0), pa.array(fps.view(np.int64))], schema=_PRINT)
+        fps = np.array([fingerprint(t.as_buffer().to_pybytes().lower()) if t.is_valid else 0 for t in batch.column(2)], np.uint64)
+        yield pa.record_batch([batch.column(0), batch.column(1), pa.array(fps.view(np.int64))], schema=_PRINT)
 
 
 def position_sets(bytes_: int = 8) -> list[tuple[int, ...]]:
@@ -123,8 +123,8 @@ def _linker(bits: int):
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, fp) of every row; null text counts as empty."""
-    return docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("binary")).mapInArrow(_prints, "doc_id long, fp long")
+    """(id, hash of the text as given, fp) of every row; null text counts as empty."""
+    return docs.select(F.col(id_col).cast("long"), F.xxhash64(text_col), F.col(text_col).cast("binary")).mapInArrow(_prints, "doc_id long, mark long, fp long")
 
 
 def links(nodes: DataFrame, bits: int = MAX_BITS) -> DataFrame:
@@ -179,16 +179,32 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     more. Null ids take part but never name a component, unless it has no other id; repeated rows
     come out as often as they go in.
     """
+    return _grouped(docs, id_col, text_col, bits).select(
+        F.col("doc_id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"),
+        F.when(F.col("c") < F.lit(1 << 62), F.col("c")).alias("component_id"),
+    )
+
+
+def _grouped(docs: DataFrame, id_col: str, text_col: str, bits: int) -> DataFrame:
     prints = materialise(fingerprints(docs, id_col, text_col), "fingerprints")
     nodes = prints.groupBy("fp").agg(F.min("doc_id").alias("first"))
     # a fingerprint whose ids are all null still needs a node of its own
-    nodes = materialise(nodes.select("fp", "first", F.coalesce("first", F.lit(1 << 62) + F.shiftrightunsigned("fp", 3)).alias("node")), "nodes")
+    nodes = materialise(nodes.select("fp", F.coalesce("first", F.lit(1 << 62) + F.shiftrightunsigned("fp", 3)).alias("node")), "nodes")
     found = components(links(nodes, bits))
     named = nodes.join(found, "node", "left").select("fp", F.coalesce("component", "node").alias("c"))
-    return prints.join(named, "fp").select(
-        F.col("doc_id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"),
-        F.when(F.col("c") < F.lit(1 << 62), F.col("c")).alias("component_id"),
-    )
+    return prints.join(named, "fp")
+
+
+def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", bits: int = MAX_BITS) -> DataFrame:
+    """`docs` with one row of each component: the one with the smallest id (nulls last), then the smallest text hash.
+
+    Rows that agree in id and text stay or go together.
+    """
+    grouped = materialise(_grouped(docs, id_col, text_col, bits).select("c", F.struct(F.col("doc_id").alias("id"), "mark").alias("key")), "grouped")
+    order = F.struct(F.col("key.id").isNull().alias("none"), F.col("key.id").alias("id"), F.col("key.mark").alias("mark"))
+    heads = grouped.groupBy("c").agg(F.min(order).alias("head"))
+    gone = grouped.join(heads, "c").where((order != F.col("head")) | F.col("key.id").isNull() & (F.col("key.mark") != F.col("head.mark"))).select("key")
+    return without_rows(docs, gone, id_col, text_col)
 
 
 def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
