@@ -57,41 +57,35 @@ def position_sets(bytes_: int = 8) -> list[tuple[int, ...]]:
     return [t for t in combinations(range(bytes_), 3) if len({group[i] for i in t}) == 1 or any(sorted(group[i] for i in t) == sorted((g, g, (g + 1) % 3)) for g in range(3))]
 
 
-def _near(x: np.ndarray, y: np.ndarray, bits: int) -> Iterator[tuple[int, int]]:
-    """Pairs that share four bytes by position and, verified, differ in few bits."""
-    bytes_x, bytes_y = x.view(np.uint8).reshape(-1, 8), y.view(np.uint8).reshape(-1, 8)
-    least = 8 - bits
-    for at in range(0, len(x), 256):
-        tally = np.zeros((min(256, len(x) - at), len(y)), np.uint8)
-        for p in range(8):
-            tally += bytes_x[at : at + 256, p, None] == bytes_y[None, :, p]
-        i, j = np.nonzero(tally >= least)
-        ok = np.bitwise_count(x[at + i] ^ y[j]) <= bits
-        yield from zip((at + i[ok]).tolist(), j[ok].tolist(), strict=True)
+def forest(fp: np.ndarray, side: np.ndarray, bits: int) -> list[tuple[int, int]]:
+    """Links that join what is near in one posting list, without circles.
+
+    A pair must share 8 - bits bytes by position and then, verified, differ in few bits; entries of
+    the same side other than 0 are not compared. Grows one component at a time, so memory is that
+    of the list and work falls with every entry found.
+    """
+    own = fp.view(np.uint8).reshape(-1, 8)
+    left, out = np.arange(len(fp)), []
+    while len(left):
+        front, left = [int(left[0])], left[1:]
+        while front and len(left):
+            x = front.pop()
+            tally = (own[left] == own[x]).sum(1, dtype=np.uint8)
+            near = (tally >= 8 - bits) & (np.bitwise_count(fp[left] ^ fp[x]) <= bits)
+            if side[x]:
+                near &= side[left] != side[x]
+            found = left[near].tolist()
+            left = left[~near]
+            out += [(x, y) for y in found]
+            front += found
+    return out
 
 
 def _linker(bits: int):
     """Links of each posting list (rows sorted by list), thinned to a forest: no list gives more links than entries."""
 
     def of(fp: np.ndarray, node: np.ndarray, side: np.ndarray) -> list[tuple[int, int]]:
-        parent = list(range(len(fp)))
-
-        def root(i):
-            while parent[i] != i:
-                parent[i] = parent[parent[i]]
-                i = parent[i]
-            return i
-
-        left, right = np.flatnonzero(side <= 0), np.flatnonzero(side != 0)
-        if not (side != 0).any():
-            right = left
-        out = []
-        for i, j in _near(fp[left], fp[right], bits):
-            a, b = root(int(left[i])), root(int(right[j]))
-            if a != b:
-                parent[max(a, b)] = min(a, b)
-                out.append((int(node[left[i]]), int(node[right[j]])))
-        return out
+        return [(int(node[i]), int(node[j])) for i, j in forest(np.ascontiguousarray(fp), side, bits)]
 
     def link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] | None = None
