@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from disclosure.plans import framequeries, sqlqueries
+
 
 def queries() -> dict:
-    return {}
+    out = {name: q.run for name, q in sqlqueries.QUERIES.items()}
+    return out | framequeries.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    out = {name: q.sql() for name, q in sqlqueries.QUERIES.items() if q.has_oracle}
+    return out | framequeries.ORACLES

@@ -198,10 +198,7 @@ class EnforcedSession:
             if self.mode == "prefilter":
                 raise PolicyError("cannot tell which columns the query projects")
             return discard_all_null(over_strict)
-        other = session.newSession()
-        other.conf.set("spark.sql.runSQLOnFiles", "false")
-        other.conf.set("spark.sql.session.timeZone", session.conf.get("spark.sql.session.timeZone"))
-        other.conf.set("spark.sql.shuffle.partitions", session.conf.get("spark.sql.shuffle.partitions"))
+        other = self._twin(session)
         for name in self._relations(session, text):
             table = self._registered(name)
             if self.rewrite == "outer" and projected.get(name):
@@ -214,6 +211,7 @@ class EnforcedSession:
 
     def _pulled(self, session: SparkSession, text: str, plain: DataFrame, policy_id: str, who: Principal) -> DataFrame:
         """The query again over scans that also filter by pulled-out comparisons; the query keeps its own conjuncts."""
+        other = self._twin(session)
         scans = {}
         for name in self._relations(session, text):
             table = self._registered(name)
@@ -222,13 +220,16 @@ class EnforcedSession:
             known = {c for c, (v, _) in got.seen.items() if v.value != "forbid"}
             extra = pullout.scan_filter([p for p in pulled if p[0] in known], {c: x for c, (_, x) in got.seen.items()})
             if extra is not None and not getattr(table.storage, "external", False):
-                scans[name] = table.source(session).where(extra)
+                scans[name] = table.source(other).where(extra)
         if not scans:
             return plain
-        other = session.newSession()
-        other.conf.set("spark.sql.runSQLOnFiles", "false")
-        other.conf.set("spark.sql.session.timeZone", session.conf.get("spark.sql.session.timeZone"))
-        other.conf.set("spark.sql.shuffle.partitions", session.conf.get("spark.sql.shuffle.partitions"))
         for name in self._relations(session, text):
             self._protected(other, policy_id, who, self._registered(name), **({"scan": scans[name]} if name in scans else {})).createOrReplaceTempView(name)
         return other.sql(text)
+
+    def _twin(self, session: SparkSession) -> SparkSession:
+        """A further private session with the same settings, for other views of the same names."""
+        other = session.newSession()
+        for key in ("spark.sql.runSQLOnFiles", "spark.sql.session.timeZone", "spark.sql.shuffle.partitions"):
+            other.conf.set(key, session.conf.get(key))
+        return other
