@@ -9,10 +9,10 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import materialise, parts, table
+from disclosure.llm.common import materialise, parts, released_shuffles, table
 
 #: Bytes of a repeat.
 LENGTH = 50
@@ -85,7 +85,7 @@ def _cutter(n_buckets: int):
     """Cut texts into stretches of neighbouring starts with one bucket, and pack them bucket by bucket."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        press = zstandard.ZstdCompressor(level=1)
+        press = zstandard.ZstdCompressor(level=3)
         held: dict[int, list] = {}
         size = 0
 
@@ -214,9 +214,14 @@ def earlier_windows(texts: list[bytes], sizes: np.ndarray, least: np.ndarray) ->
     twice = np.unique(ordered[1:][ordered[1:] == ordered[:-1]])
     if not len(twice):
         return none
-    near = np.searchsorted(twice, hashes)
+    # most windows are ruled out by the low bits of the repeated hashes, before these are searched
+    low = np.uint64((1 << 22) - 1)
+    listed = np.zeros(1 << 22, bool)
+    listed[twice & low] = True
+    places = np.flatnonzero(valid & listed[hashes & low])
+    near = np.searchsorted(twice, hashes[places])
     near[near == len(twice)] = 0
-    places = np.flatnonzero(valid & (twice[near] == hashes))
+    places = places[twice[near] == hashes[places]]
     owner = np.searchsorted(begin, places, "right") - 1
     lowest = least_of_equal(raw, places, least[owner])
     hit = lowest < least[owner]
@@ -354,17 +359,19 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     slim = materialise(base.select("doc", "tag", "sha", F.octet_length("text").cast("long").alias("n_bytes")), "texts")
     first = slim.groupBy("sha").agg(F.min("doc").alias("first"), F.first("tag").alias("tag"), F.max("n_bytes").alias("n"))
     rows, total = first.agg(F.count("*"), F.coalesce(F.sum("n"), F.lit(0))).first()
-    heads = first.where(F.col("n") >= LENGTH).select(F.col("first").alias("doc"), "tag")
+    # `nth` tells texts with the same id apart in little space: it is nearly always 0
+    nth = (F.row_number().over(Window.partitionBy("doc").orderBy("tag")) - 1).cast("long").alias("nth")
+    heads = materialise(first.where(F.col("n") >= LENGTH).select(F.col("first").alias("doc"), "tag").select("doc", "tag", nth), "heads")
     n_buckets = max(parts(spark), int(total * SHARED) // BUCKET_BYTES + 1)
 
-    some = base.where(F.octet_length("text") >= LENGTH).join(F.broadcast(heads) if rows <= BROADCAST_ROWS else heads, ["doc", "tag"], "left_semi")
-    cut = some.select("doc", "tag", "text").mapInArrow(_cutter(n_buckets), "bucket long, packed binary")
+    some = base.where(F.octet_length("text") >= LENGTH).join(F.broadcast(heads) if rows <= BROADCAST_ROWS else heads, ["doc", "tag"])
+    cut = some.select("doc", "nth", "text").mapInArrow(_cutter(n_buckets), "bucket long, packed binary")
     dealt = cut.repartition(parts(spark), "bucket").sortWithinPartitions("bucket")
-    spans = dealt.mapInArrow(_sorter, "doc long, tag long, start long, stop long")
+    spans = dealt.mapInArrow(_sorter, "doc long, nth long, start long, stop long")
     packed = F.shiftleft("start", 32).bitwiseOR(F.col("stop"))
-    removed = materialise(spans.select("doc", "tag", packed.alias("span")).groupBy("doc", "tag").agg(F.collect_set("span").alias("spans")), "spans")
-    del some, cut, dealt, spans
-    spark.sparkContext._jvm.System.gc()  # lets Spark drop the shuffle files of the buckets
+    with released_shuffles(spark):
+        removed = materialise(spans.select("doc", "nth", packed.alias("span")).groupBy("doc", "nth").agg(F.collect_set("span").alias("spans")), "spans")
+    removed = removed.join(heads, ["doc", "nth"]).select("doc", "tag", "spans")
 
     whole = (F.col("doc") > F.col("first")) & (F.col("n_bytes") >= LENGTH)
     rest = slim.join(first.select("sha", "first"), "sha").join(removed.select("doc", "tag", F.lit(True).alias("cut")), ["doc", "tag"], "left").withColumn("whole", whole).where("whole or cut is null")
