@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from bisect import bisect_right
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from disclosure.llm.common import materialise, table
@@ -16,6 +16,8 @@ FANOUT = 256
 #: A first-round cell is kept below about this many rows, since slots are counted cell by cell.
 ROWS_PER_CELL = 100_000
 MOST_PROBES = 65_536
+#: Rows of more than one part in so many of a shard are dealt before the others.
+LARGE = 50
 
 
 def histogram_shards(docs: DataFrame, n_shards: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -24,10 +26,12 @@ def histogram_shards(docs: DataFrame, n_shards: int = 16, id_col: str = "doc_id"
     The order is that of a 62-bit hash of id and row, so copies of one text or id spread out and no
     key is heavy. Each round sums bytes and rows below candidate boundaries, in one aggregate over
     all partitions; only cells with a wanted splitter inside are probed more finely, until such a
-    cell holds one row. Rows are then exchanged once, by cell, and numbered in each cell; the counts
-    below a cell give the shard-wide slot. What the driver sees is bounded by the number of probes.
-    Null text counts no bytes (size 1, checksum of the empty text); null ids and repeated rows are
-    ordinary rows; an empty table gives an empty result.
+    cell holds one row. Rows over LARGE of a shard are split first; the splitters of the others are
+    then placed so as to even out what the large ones left, so a shard is off by a small row at
+    most while the small rows suffice. Rows are exchanged once, by cell, and numbered in each cell;
+    the counts below a cell give the shard-wide slot. What the driver sees is bounded by the number
+    of probes. Null text counts no bytes (size 1, checksum of the empty text); null ids and
+    repeated rows are ordinary rows; an empty table gives an empty result.
     """
     text = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
     slim = docs.select(
@@ -36,48 +40,61 @@ def histogram_shards(docs: DataFrame, n_shards: int = 16, id_col: str = "doc_id"
         F.crc32(text).alias("crc"),
     ).withColumn("key", F.shiftrightunsigned(F.xxhash64("id", F.monotonically_increasing_id()), 64 - KEY_BITS))
     slim = materialise(slim, "shard-keys")
-    rows, total = slim.agg(F.count("*"), F.coalesce(F.sum("size"), F.lit(0))).first()
+    total = slim.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
+    large = F.col("size") > max(1, total // (n_shards * LARGE))
+    rows = {r["c"]: (r["b"], r["n"]) for r in slim.groupBy(large.alias("c")).agg(F.sum("size").alias("b"), F.count("*").alias("n")).collect()}
+
+    plan, base, bytes_ = [], [0] * n_shards, [0] * n_shards
+    cell = F.lit(0).cast("long")
+    for kind in (True, False):
+        held, count = rows.get(kind, (0, 0))
+        if kind:
+            targets = [held * s // n_shards for s in range(1, n_shards)]
+        else:
+            targets = []
+            for s in range(1, n_shards):
+                want = total * s // n_shards - sum(bytes_[:s])
+                targets.append(min(held, max(want, targets[-1] if targets else 0)))
+        own, cells = _probe(slim.where(large == kind), count, targets)
+        cell = F.when(large == kind, own).otherwise(cell)
+        starts, edges = sorted(cells), [0]
+        for s in starts:
+            edges.append(edges[-1] + cells[s][0])
+        cuts = [_nearest(edges, t) for t in targets]  # a shard begins at cell number cuts[k]
+        placed = list(base), list(bytes_)
+        for i, s in enumerate(starts):
+            shard = bisect_right(cuts, i)
+            plan.append((kind, s, shard, placed[0][shard]))
+            placed[0][shard] += cells[s][1]
+            placed[1][shard] += cells[s][0]
+        base, bytes_ = placed
+    known = docs.sparkSession.createDataFrame(plan, "large boolean, cell long, shard int, before long")  # bounded by the probes
+    joined = slim.withColumn("large", large).withColumn("cell", cell).join(F.broadcast(known), ["large", "cell"])
+    order = Window.partitionBy("large", "cell").orderBy("key", "id", "crc", "size")
+    return joined.select(
+        F.col("id").alias(id_col), "size", F.col("crc").alias("text_crc32"), F.lit("bytes").alias("law"), "shard",
+        (F.col("before") + F.row_number().over(order) - 1).alias("slot"), F.lit(None).cast("int").alias("grown_shard"),
+    )
+
+
+def _probe(slim: DataFrame, rows: int, targets: list[int]) -> tuple[Column, dict[int, tuple[int, int]]]:
+    """The probe cell of each row, and bytes and rows of every cell, refined around the wanted positions."""
     first = FIRST_PROBES
     while first < min(MOST_PROBES, rows // ROWS_PER_CELL):
         first *= 2
-    targets = [total * s // n_shards for s in range(1, n_shards)]
-
     width = (1 << KEY_BITS) // first
     cell = _start(width)
-    cells: dict[int, tuple[int, int]] = {}  # start -> bytes, rows; the leaves of the probe tree
-    seen = slim.groupBy(cell.alias("s")).agg(F.sum("size").alias("b"), F.count("*").alias("n")).collect()
-    cells.update((r["s"], (r["b"], r["n"])) for r in seen)
-    while width > 1:
-        wide = sorted(s for s in _holding(cells, targets) if cells[s][1] > 1)
-        if not wide:
-            break
+    read = lambda df, c: {r["s"]: (r["b"], r["n"]) for r in df.groupBy(c.alias("s")).agg(F.sum("size").alias("b"), F.count("*").alias("n")).collect()}
+    cells = read(slim, cell) if rows else {}
+    while width > 1 and (wide := sorted(s for s in _holding(cells, targets) if cells[s][1] > 1)):
         width = max(1, width // FANOUT)
-        inside = cell.isin(wide)
-        finer = _start(width)
-        seen = slim.where(inside).groupBy(finer.alias("s")).agg(F.sum("size").alias("b"), F.count("*").alias("n")).collect()
+        inside, finer = cell.isin(wide), _start(width)
+        seen = read(slim.where(inside), finer)
         cell = F.when(inside, finer).otherwise(cell)
         for s in wide:
             del cells[s]
-        cells.update((r["s"], (r["b"], r["n"])) for r in seen)
-
-    plan = []
-    starts = sorted(cells)
-    edges = [0]
-    for s in starts:
-        edges.append(edges[-1] + cells[s][0])
-    cuts = [_nearest(edges, t) for t in targets]  # a shard begins at cell number cuts[k]
-    base = [0] * n_shards
-    for i, s in enumerate(starts):
-        shard = bisect_right(cuts, i)
-        plan.append((s, shard, base[shard]))
-        base[shard] += cells[s][1]
-    known = docs.sparkSession.createDataFrame(plan, "cell long, shard int, before long")  # bounded by the probes
-    placed = slim.withColumn("cell", cell).join(F.broadcast(known), "cell")
-    order = Window.partitionBy("cell").orderBy("key", "id", "crc", "size")
-    return placed.select(
-        F.col("id").alias(id_col), "size", F.col("crc").alias("text_crc32"), F.lit("bytes").alias("law"), "shard",
-        (F.col("before") + F.row_number().over(order) - 1).alias("slot"), F.lit(None).cast("int").alias("grown_shard"),
-    )
+        cells.update(seen)
+    return cell, cells
 
 
 def _start(width: int):

@@ -187,11 +187,14 @@ def brute_leaks(docs, tests, window=20, share=0.8):
     out = set()
     for d, t in docs:
         dw = words(t)
+        known = set(dw)
         for i, x in tests:
             iw = words(x)
             if len(iw) < 5:
                 continue
             w = min(window, len(iw))
+            if sum(x in known for x in iw) < w * share:
+                continue
             for shift in range(-len(iw) + 1, len(dw)):
                 same = [0 <= shift + k < len(dw) and dw[shift + k] == iw[k] for k in range(len(iw))]
                 if len(iw) < 8 and not any(all(same[k : k + 5]) for k in range(len(iw) - 4)):
