@@ -6,11 +6,12 @@ import re
 
 from pyspark.sql import DataFrame, SparkSession
 
-from disclosure import lineage, pullout, rewrite_outer
+from disclosure import lineage, planner, pullout, rewrite_outer
 from disclosure.catalog import MetadataStore
 from disclosure.model import PolicyError, Principal, ProtectedTable
 from disclosure.rewrite_case import protect, resolve
 from disclosure.semantics import discard_all_null
+from disclosure.views import Views
 
 _TOKEN = re.compile(r"""'(?:[^'\\]|\\.|'')*'|"(?:[^"\\]|\\.)*"|`(?:[^`]|``)*`|--[^\n]*|/\*.*?\*/|\w+|\s+|.""", re.DOTALL)
 _FIRST = {"select", "with", "values", "from", "table"}
@@ -39,14 +40,18 @@ class EnforcedSession:
 
     Every principal gets a private Spark session in which each table name means the protected
     table, so each reference is replaced, wherever it stands. `semantics` is "strict", "table" or
-    "query"; `rewrite` "case", "outer" or "view"; `mode` of query semantics is "definition",
-    "prefilter" or "auto". `pull` adds pulled-out comparisons to the scans.
+    "query"; `mode` of query semantics is "definition", "prefilter" or "auto". `rewrite` is "case",
+    "outer", "view" (the conditional projection, built once a policy version by `Views`), or "auto"
+    (the planner's choice). `pull` adds pulled-out comparisons to the scans.
     """
 
     def __init__(self, spark: SparkSession, store: MetadataStore, *, semantics: str = "table", rewrite: str = "case", mode: str = "definition", pull: bool = False, empty_projection: str = "all", barrier: bool | str = "auto", placeholder: str = "null"):
         if semantics not in ("strict", "table", "query") or rewrite not in ("case", "outer", "view", "auto") or mode not in ("definition", "prefilter", "auto"):
             raise ValueError("unknown semantics, rewrite or mode")
         self.spark, self.store, self.semantics, self.rewrite, self.mode = spark, store, semantics, rewrite, mode
+        if rewrite == "auto":
+            self.rewrite = planner.choose_rewrite(planner.Stats(()), semantics)
+        self._views = Views(store, spark)
         self.pull, self.empty_projection, self.barrier, self.placeholder = pull, empty_projection, barrier, placeholder
         self._sessions: dict[tuple, tuple[SparkSession, set[str]]] = {}
         self.audit = None
@@ -137,6 +142,8 @@ class EnforcedSession:
         semantics = "strict" if self.semantics == "query" else self.semantics
         if semantics == "table" and not table.key:
             raise PolicyError(f"{table.name} has no key for table semantics")
+        if self.rewrite == "view" and not more:
+            return self._views.get_or_create(table.name, who, policy_id, semantics, session)
         if self.rewrite == "outer" and semantics == "table" and not more:
             return rewrite_outer.protect_table(table, who, store=self.store, spark=session, policy_id=policy_id)
         return protect(table, who, store=self.store, spark=session, policy_id=policy_id, **({"semantics": semantics, "barrier": self.barrier, "placeholder": self.placeholder} | more))
