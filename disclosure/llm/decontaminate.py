@@ -14,7 +14,7 @@ MASKS = ((0, 1, 2, 4, 5), (0, 1, 3, 7, 8))
 #: Added for test texts of up to SHORT_TEXT words: with it, any fifth of 8 words or more may differ. Texts of
 #: 5 to 7 words need five words on end that agree; texts of fewer words are not searched.
 SHORT_MASK, SHORT_TEXT = (0, 1, 2, 3, 4), 10
-#: Seeds, or ids of rows with hits, up to this many are broadcast (16 bytes each); else they are shuffled.
+#: Seeds, words of test texts, or ids of rows with hits, up to this many are broadcast (8 to 16 bytes each); else they are shuffled.
 BROADCAST_SEEDS = 2_000_000
 
 
@@ -74,7 +74,10 @@ def find_leaks(docs: DataFrame, tests: DataFrame, id_col: str = "doc_id", text_c
 
     hit_ids = _small(shifts.select(F.col("id").alias("hit")).distinct(), BROADCAST_SEEDS)
     held = words.join(hit_ids, F.col("id").eqNullSafe(F.col("hit")), "left_semi").withColumnRenamed("id", "wid")
-    beside = shifts.join(held, F.col("id").eqNullSafe(F.col("wid"))).join(_small(items, 10_000).select(F.col("item").alias("i"), "iw"), F.col("item").eqNullSafe(F.col("i")))
+    own = items.select(F.col("item").alias("i"), "iw")
+    if (own.agg(F.sum(F.size("iw"))).first()[0] or 0) <= BROADCAST_SEEDS:
+        own = F.broadcast(own)
+    beside = shifts.join(held, F.col("id").eqNullSafe(F.col("wid"))).join(own, F.col("item").eqNullSafe(F.col("i")))
     n = F.size("iw")
     agree = F.transform("iw", lambda w, i: F.when((F.col("shift") + i >= 0) & F.get("words", (F.col("shift") + i).cast("int")).eqNullSafe(w), 1).otherwise(0))
     width = F.least(F.lit(window), n)
