@@ -27,7 +27,7 @@ BUCKET_BYTES, SHARED = 3 << 20, 3.5
 #: Rows of distinct texts up to which their keys (16 bytes) are broadcast; beyond, they are joined by a shuffle.
 BROADCAST_ROWS = 1_000_000
 _MIX = [np.uint64(k) for k in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63, 0xFF51AFD7ED558CCD, 0xC4CEB9FE1A85EC53)]
-_BLOCKS = pa.schema([("bucket", pa.int64()), ("packed", pa.binary())])
+_BLOCKS = pa.schema([("bucket", pa.int64()), ("known", pa.bool_()), ("packed", pa.binary())])
 _SPANS = pa.schema([("doc", pa.int64()), ("tag", pa.int64()), ("start", pa.int64()), ("stop", pa.int64())])
 _OUT = pa.schema([("doc", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())])
 
@@ -90,16 +90,32 @@ def _cutter(n_buckets: int):
         size = 0
 
         def flush():
-            rows = []
+            rows, spans = [], []
             for bucket, got in held.items():
-                meta = np.concatenate([m for m, _ in got], axis=1)
+                meta, sizes = np.concatenate([m for m, _ in got], axis=1), np.concatenate([m[3] for m, _ in got])
+                # of equal stretches only the least document's go on; in the others every byte is covered
+                seen: dict[bytes, int] = {}
+                which = np.array([seen.setdefault(t, len(seen)) for _, ts in got for t in ts])
+                if len(seen) < len(which):
+                    least = np.full(len(seen), np.iinfo(np.int64).max)
+                    np.minimum.at(least, which, meta[0])
+                    later = meta[0] > least[which]
+                    if later.any():
+                        spans.append(np.stack([*meta[:3, later], meta[2, later] + sizes[later]]))
+                    texts = list(seen)
+                    meta, body = meta[:, ~later], b"".join(texts[i] for i in which[~later].tolist())
+                else:
+                    body = b"".join(seen)
                 head = np.array([meta.shape[1]], "<i8").tobytes()
                 delta = np.diff(meta[:3], axis=1, prepend=0)
-                rows.append((bucket, press.compress(head + delta.astype("<i8").tobytes() + meta[3].astype("<i8").tobytes() + b"".join(t for _, t in got))))
+                rows.append((bucket, False, press.compress(head + delta.astype("<i8").tobytes() + meta[3].astype("<i8").tobytes() + body)))
+            for n, got in enumerate(spans):
+                # they only pass through, so any bucket does
+                rows.append(((n * 7919 + int(got[0, 0])) % n_buckets, True, press.compress(np.diff(got, axis=1, prepend=0).astype("<i8").tobytes())))
             held.clear()
             for at in range(0, len(rows), 64):
                 some = rows[at : at + 64]
-                yield pa.record_batch([pa.array([b for b, _ in some], pa.int64()), pa.array([p for _, p in some], pa.binary())], schema=_BLOCKS)
+                yield pa.record_batch([pa.array([r[i] for r in some], f.type) for i, f in enumerate(_BLOCKS)], schema=_BLOCKS)
 
         def pieces(batch):
             group, ids, offsets, n = [], [], [], 0
@@ -142,7 +158,7 @@ def _cutter(n_buckets: int):
                 edges = np.flatnonzero(np.diff(bucket, prepend=bucket[:1] + np.uint64(1), append=bucket[-1:] + np.uint64(1)))
                 first, last = starts.tolist(), (stops + LENGTH - 1).tolist()
                 for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
-                    held.setdefault(int(bucket[a]), []).append((meta[:, a:b], b"".join([text[s:e] for s, e in zip(first[a:b], last[a:b], strict=True)])))
+                    held.setdefault(int(bucket[a]), []).append((meta[:, a:b], [text[s:e] for s, e in zip(first[a:b], last[a:b], strict=True)]))
                 size += int(meta[3].sum()) + 32 * meta.shape[1]
                 if size >= FLUSH:
                     yield from flush()
@@ -315,7 +331,11 @@ def _sorter(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.record_batch([pa.array(np.ascontiguousarray(found[at : at + 100_000, i])) for i in range(4)], schema=_SPANS)
 
     for batch in batches:
-        for bucket, packed in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+        for bucket, known, packed in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
+            if known:
+                got = np.cumsum(np.frombuffer(zstandard.ZstdDecompressor().decompress(packed.as_buffer()), "<i8").reshape(4, -1), axis=1)
+                yield pa.record_batch([pa.array(c) for c in got], schema=_SPANS)
+                continue
             if bucket != now:
                 if block is not None:
                     yield from done()
@@ -345,8 +365,9 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
     Copies of a whole text are told apart by SHA-256 first; only the copy with the smallest id goes
     on. Starts are dealt to suffix buckets by the least seed hash of their window, so equal windows
-    share a bucket and neighbouring starts mostly do; a bucket is sorted by one task in memory that
-    the bucket's distinct text bounds. Null text counts as empty; a null id ranks after every other
+    share a bucket and neighbouring starts mostly do. Workers keep one of the equal stretches that
+    they meet together, the earliest document's; a bucket is sorted by one task in memory that the
+    bucket's distinct text bounds. Null text counts as empty; a null id ranks after every other
     id, and removes nothing from other rows with null ids; rows that repeat an id remove nothing
     from each other; an empty table gives an empty result; other columns are not read. Texts are
     below 4 GiB.
@@ -365,7 +386,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     n_buckets = max(parts(spark), int(total * SHARED) // BUCKET_BYTES + 1)
 
     some = base.where(F.octet_length("text") >= LENGTH).join(F.broadcast(heads) if rows <= BROADCAST_ROWS else heads, ["doc", "tag"])
-    cut = some.select("doc", "nth", "text").mapInArrow(_cutter(n_buckets), "bucket long, packed binary")
+    cut = some.select("doc", "nth", "text").mapInArrow(_cutter(n_buckets), "bucket long, known boolean, packed binary")
     dealt = cut.repartition(parts(spark), "bucket").sortWithinPartitions("bucket")
     spans = dealt.mapInArrow(_sorter, "doc long, nth long, start long, stop long")
     packed = F.shiftleft("start", 32).bitwiseOR(F.col("stop"))

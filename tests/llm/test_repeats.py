@@ -63,8 +63,8 @@ def test_long_text_in_pieces():
 
         batch = pa.record_batch([pa.array([1, 2]), pa.array([0, 0]), pa.array([long, b"q" * 60 + long[1000:1400] + b"z" * 60], pa.binary())], names=["doc", "tag", "text"])
         packed = list(repeats._cutter(3)([batch]))
-        rows = sorted((b, p) for x in packed for b, p in zip(x.column(0).to_pylist(), x.column(1).to_pylist(), strict=True))
-        spans = [r for x in repeats._sorter([pa.record_batch([pa.array([b for b, _ in rows]), pa.array([p for _, p in rows], pa.binary())], schema=repeats._BLOCKS)]) for r in zip(*(c.to_pylist() for c in x.columns), strict=True)]
+        rows = sorted(tuple(r.values()) for x in packed for r in x.to_pylist())
+        spans = [r for x in repeats._sorter([pa.record_batch([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), repeats._BLOCKS, strict=True)], schema=repeats._BLOCKS)]) for r in zip(*(c.to_pylist() for c in x.columns), strict=True)]
     finally:
         repeats.PIECE = old
     gone = {p for d, _, a, b in spans for p in range(a, b) if d == 2}
