@@ -242,7 +242,7 @@ def view_materialized(spark, sf_dir):
     return views.Views(store_of(spark, sf_dir)).materialize("customer", demo.CHARITY, scratch(spark, "view"))
 
 
-@query("view_refresh")
+@query("view_refresh", _TABLE_CUSTOMER)
 def view_refresh(spark, sf_dir):
     held, path = views.Views(store_of(spark, sf_dir)), scratch(spark, "view")
     held.materialize("customer", demo.CHARITY, path, partition_by=("c_nationkey",))
@@ -438,7 +438,7 @@ def join_asof(spark, sf_dir):
 # --- user functions see masked values only (L)
 
 
-@query("udf_sees_masked")
+@query("udf_sees_masked", oracle.over(("customer",), "SELECT c_custkey, c_acctbal * 2 AS twice FROM {customer}", semantics="table"))
 def udf_sees_masked(spark, sf_dir):
     twice = udf(lambda x: None if x is None else x * 2, "double")
     df = enforced(spark, sf_dir, "table", barrier=True).table("customer", app="charity_app")
@@ -494,14 +494,14 @@ def stream_mask_events_run(spark, sf_dir):
     return streaming.run_available_now(_stream(spark, sf_dir).select("event_id", "user_id", "event_type", "value"))
 
 
-@query("stream_static_choices")
+@query("stream_static_choices", _strict("events", "event_id, user_id"))
 def stream_static_choices(spark, sf_dir):
     chosen = given(spark, sf_dir, "events").select("user_id").distinct().where(F.expr(h("user_id", 2, 50)))
     sdf = streaming.flagged_by(_stream(spark, sf_dir, "strict").select("event_id", "user_id", "event_type"), chosen, "user_id", "opted")
     return streaming.run_available_now(sdf.select("event_id", F.when(F.col("opted"), F.col("user_id")).alias("user_id")))
 
 
-@query("stream_choice_updates")
+@query("stream_choice_updates", oracle.over(("events",), "SELECT user_id, choice_id, value, changed_at FROM (SELECT user_id, CAST(event_id % 3 AS INT) AS choice_id, CAST(event_id % 2 AS INT) AS value, ts AS changed_at, row_number() OVER (PARTITION BY user_id, event_id % 3 ORDER BY ts DESC, event_id % 2) AS k FROM {events} WHERE event_type = 'signup' AND user_id IS NOT NULL) t WHERE k = 1"))
 def stream_choice_updates(spark, sf_dir):
     sdf = _stream(spark, sf_dir, "strict").where("event_type = 'signup' and user_id is not null")
     updates = sdf.select("user_id", (F.col("event_id") % 3).cast("int").alias("choice_id"), (F.col("event_id") % 2).cast("int").alias("value"), F.col("ts").alias("changed_at"))
@@ -523,13 +523,13 @@ def stream_late_data(spark, sf_dir):
     return streaming.run_available_now(counted.select(F.col("window.start").alias("begin"), "event_type", "seen"))
 
 
-@query("stream_dedup")
+@query("stream_dedup", _strict("events", "event_id, user_id"))
 def stream_dedup(spark, sf_dir):
     sdf = _timed(_stream(spark, sf_dir)).withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"])
     return streaming.run_available_now(sdf.select("event_id", "user_id"))
 
 
-@query("stream_join")
+@query("stream_join", oracle.over(("events",), "SELECT a.user_id, CAST(a.ts AS TIMESTAMP) AS signed, CAST(b.ts AS TIMESTAMP) AS bought FROM {events} a JOIN {events} b ON a.user_id = b.user_id AND a.event_type = 'signup' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 DAY"))
 def stream_join(spark, sf_dir):
     a = _timed(_stream(spark, sf_dir)).where("event_type = 'signup'").select(F.col("user_id").alias("u"), F.col("ts").alias("signed")).withWatermark("signed", "1 day")
     b = _timed(_stream(spark, sf_dir)).where("event_type = 'purchase'").select(F.col("user_id").alias("v"), F.col("ts").alias("bought")).withWatermark("bought", "1 day")
