@@ -3,11 +3,16 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
+import ctypes.util
+import gc
 import shutil
 import tempfile
 import uuid
+from collections.abc import Callable
 from contextlib import contextmanager
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -59,6 +64,38 @@ def released_shuffles(spark: SparkSession):
         spark.conf.unset(key) if before is None else spark.conf.set(key, before)
 
 
+#: Bytes of an Arrow batch between Spark and Python workers.
+BATCH_BYTES = 8 << 20
+
+
+def batched(df: DataFrame, function: Callable, schema) -> DataFrame:
+    """mapInArrow with small batches, whose workers give memory back when a task ends.
+
+    The session's own limit on the bytes of a batch is lowered where it is higher.
+    """
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    held = df.sparkSession.conf.get(key, None) or ""
+    if not held.rstrip("bB").isdigit() or not 0 < int(held.rstrip("bB")) <= BATCH_BYTES:
+        df.sparkSession.conf.set(key, str(BATCH_BYTES))
+
+    def run(batches):
+        try:
+            yield from function(batches)
+        finally:
+            release_memory()
+
+    return df.mapInArrow(run, schema)
+
+
+def release_memory() -> None:
+    """Hand freed memory of this process back to the machine; workers live longer than tasks."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    libc = ctypes.util.find_library("c")
+    if libc and hasattr(trim := ctypes.CDLL(libc), "malloc_trim"):
+        trim.malloc_trim(0)
+
+
 def parts(spark: SparkSession) -> int:
     """Number of shuffle partitions of the session."""
     return int(spark.conf.get("spark.sql.shuffle.partitions"))

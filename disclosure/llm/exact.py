@@ -12,7 +12,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import materialise, parts, row_key, table, without_rows
+from disclosure.llm.common import batched, materialise, parts, row_key, table, without_rows
 
 #: Bytes of a block.
 BLOCK = 8192
@@ -85,9 +85,9 @@ def name_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     n = max(parts(spark), 1)
     if n >= 1 << PART_BITS:
         raise ValueError("too many shuffle partitions for the bits of a name")
-    cut = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("binary")).mapInArrow(_cutter(block), "key binary, owners array<struct<row:long,doc:long,idx:int,n:int,sha:string,mark:long>>")
+    cut = batched(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("binary")), _cutter(block), "key binary, owners array<struct<row:long,doc:long,idx:int,n:int,sha:string,mark:long>>")
     sorted_blocks = cut.repartition(n, "key").sortWithinPartitions("key")
-    named = sorted_blocks.mapInArrow(_ranker(0, 1), "row long, doc long, idx int, n int, sha string, mark long, name long")
+    named = batched(sorted_blocks, _ranker(0, 1), "row long, doc long, idx int, n int, sha string, mark long, name long")
     named = materialise(named, "block-names")
     most = named.agg(F.max("n")).first()[0] or 1
     info = named.where("idx = 0").select("row", "doc", "sha", "mark")
@@ -105,7 +105,7 @@ def name_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         pair = materialise(pair, "name-pairs")
         # distinct pairs are few, even where one pair has a third of the rows
         distinct = pair.groupBy("a", "b").agg(F.lit(1).alias("one")).select("a", "b").repartition(n, "a", "b").sortWithinPartitions("a", "b")
-        names = distinct.mapInArrow(_ranker(level, 2), "a long, b long, name long")
+        names = batched(distinct, _ranker(level, 2), "a long, b long, name long")
         now = materialise(pair.join(names, ["a", "b"]).select("row", "idx", "n", "name"), "pair-names")
         done = done.unionByName(now.where("n = 1").select("row", "name"))
         now = now.where("n > 1")

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from disclosure.llm.common import table
+from disclosure.llm.common import batched, table
 
 #: Bound of the labelled sample for each language, in rows, and of the bytes that a row adds.
 SAMPLE_ROWS, SAMPLE_BYTES = 1500, 20_000
@@ -191,7 +191,7 @@ def fit_languages(labelled: DataFrame, lang_col: str = "lang", text_col: str = "
         return LanguageModel([], np.zeros((0, 0)))
     share = F.coalesce(*[F.when(F.col("lang") == k, F.lit(min(1.0, rows / n))) for k, n in sizes.items()])
     drawn = known.where(F.pmod(F.xxhash64(F.lit(7), "id"), F.lit(1_000_000)) < share * 1_000_000).select("lang", F.col("text").cast("binary"))
-    counted = drawn.mapInArrow(_counter, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).collect()
+    counted = batched(drawn, _counter, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).collect()
     names = sorted({r["lang"] for r in counted})
     counts = np.zeros((len(names), 1 << BUCKET_BITS))
     for r in counted:
@@ -205,13 +205,13 @@ def with_language(docs: DataFrame, model: LanguageModel, text_col: str = "text")
     Null text, or text without a letter, is `und` with score 0. One pass, no shuffle.
     """
     schema = StructType([*docs.schema.fields, *StructType.fromDDL("lang_pred string, score double, languages string").fields])
-    return docs.select(F.col(text_col).alias("__text"), "*").mapInArrow(_predictor(model), schema)
+    return batched(docs.select(F.col(text_col).alias("__text"), "*"), _predictor(model), schema)
 
 
 def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, lang_pred, score, languages) of every row; repeated rows and null ids stay as they are."""
     out = docs.select(F.col(text_col).cast("string").alias("__text"), F.col(id_col).cast("long").alias("id"))
-    return out.mapInArrow(_predictor(model), "id long, lang_pred string, score double, languages string").withColumnRenamed("id", id_col)
+    return batched(out, _predictor(model), "id long, lang_pred string, score double, languages string").withColumnRenamed("id", id_col)
 
 
 def drop_unknown(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> DataFrame:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -11,7 +12,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import materialise, table
+from disclosure.llm.common import batched, materialise, table
 
 CAPACITY = 2048
 END_ID = 1
@@ -67,9 +68,15 @@ class ByteTokenizer:
         return self._fast.encode_ordinary(text)
 
 
+@lru_cache(maxsize=2)
+def _tokenizer(path: str | None, ranks: str | None) -> ByteTokenizer:
+    """One tokenizer a worker process."""
+    return ByteTokenizer(path, ranks)
+
+
 def _cutter(path: str | None, ranks: str | None, capacity: int, end_id: int, fill: float):
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids_of, part, nth = ByteTokenizer(path, ranks), TaskContext.get().partitionId(), {}
+        ids_of, part, nth = _tokenizer(path, ranks), TaskContext.get().partitionId(), {}
         for batch in batches:
             rows = []
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
@@ -110,7 +117,7 @@ def harmonic_pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     table gives no pieces; no other column is read.
     """
     spark = docs.sparkSession
-    pieces = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")).mapInArrow(_cutter(tokenizer, ranks, capacity, end_id, fill), _PIECES_SQL)
+    pieces = batched(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")), _cutter(tokenizer, ranks, capacity, end_id, fill), _PIECES_SQL)
     pieces = materialise(pieces, "pieces")
     counts = pieces.groupBy("part", "k").agg(F.count("*").alias("n"))
     earlier = Window.partitionBy("k").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)

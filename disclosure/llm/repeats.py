@@ -12,7 +12,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import materialise, parts, released_shuffles, table
+from disclosure.llm.common import batched, materialise, parts, released_shuffles, table
 
 #: Bytes of a repeat.
 LENGTH = 50
@@ -386,9 +386,9 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     n_buckets = max(parts(spark), int(total * SHARED) // BUCKET_BYTES + 1)
 
     some = base.where(F.octet_length("text") >= LENGTH).join(F.broadcast(heads) if rows <= BROADCAST_ROWS else heads, ["doc", "tag"])
-    cut = some.select("doc", "nth", "text").mapInArrow(_cutter(n_buckets), "bucket long, known boolean, packed binary")
+    cut = batched(some.select("doc", "nth", "text"), _cutter(n_buckets), "bucket long, known boolean, packed binary")
     dealt = cut.repartition(parts(spark), "bucket").sortWithinPartitions("bucket")
-    spans = dealt.mapInArrow(_sorter, "doc long, nth long, start long, stop long")
+    spans = batched(dealt, _sorter, "doc long, nth long, start long, stop long")
     packed = F.shiftleft("start", 32).bitwiseOR(F.col("stop"))
     with released_shuffles(spark):
         removed = materialise(spans.select("doc", "nth", packed.alias("span")).groupBy("doc", "nth").agg(F.collect_set("span").alias("spans")), "spans")
@@ -401,7 +401,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         "doc", "n_bytes", F.when(F.col("whole"), F.col("n_bytes")).otherwise(F.lit(0)).alias("n_removed"),
         F.col("whole").cast("long").alias("n_spans"), F.when(F.col("whole"), F.lit(none)).otherwise(F.col("sha")).alias("kept_sha256"),
     )
-    touched = base.select("doc", "tag", "text").join(removed, ["doc", "tag"]).select("doc", "text", "spans").mapInArrow(_remover, "doc long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    touched = batched(base.select("doc", "tag", "text").join(removed, ["doc", "tag"]).select("doc", "text", "spans"), _remover, "doc long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
     return untouched.unionByName(touched).select(F.when(F.col("doc") < top, F.col("doc")).alias(id_col), "n_bytes", "n_removed", "n_spans", "kept_sha256")
 
 

@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import table
+from disclosure.llm.common import batched, table
 
 #: Base kinds, patterns and least lengths.
 KINDS = ("assign", "access", "hex", "entropy")
@@ -105,7 +105,7 @@ def find_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     the allow-list; they may overlap base spans. Null or empty text has none. Repeated rows and null
     ids stay as they are; no other column is read.
     """
-    out = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")).mapInArrow(_scan, "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string, n_entropy long")
+    out = batched(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")), _scan, "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string, n_entropy long")
     return out.withColumnRenamed("doc_id", id_col)
 
 

@@ -12,7 +12,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import materialise, table, without_rows
+from disclosure.llm.common import batched, materialise, table, without_rows
 
 SHINGLE, MAX_BITS, SEED = 4, 4, 42
 #: Fingerprints of one posting list that a task compares at once; longer lists are dealt out in pairs of blocks.
@@ -118,7 +118,7 @@ def _linker(bits: int):
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, hash of the text as given, fp) of every row; null text counts as empty."""
-    return docs.select(F.col(id_col).cast("long"), F.xxhash64(text_col), F.col(text_col).cast("binary")).mapInArrow(_prints, "doc_id long, mark long, fp long")
+    return batched(docs.select(F.col(id_col).cast("long"), F.xxhash64(text_col), F.col(text_col).cast("binary")), _prints, "doc_id long, mark long, fp long")
 
 
 def links(nodes: DataFrame, bits: int = MAX_BITS) -> DataFrame:
@@ -139,7 +139,7 @@ def links(nodes: DataFrame, bits: int = MAX_BITS) -> DataFrame:
     # the two blocks of a pair meet in one group: side -1 and 1; a block with itself has side 0
     dealt = dealt.select("list", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "fp", "node", F.signum(F.col("own") - F.col("other")).cast("int").alias("side"))
     dealt = dealt.repartition("list", "i", "j").sortWithinPartitions("list", "i", "j")
-    return dealt.mapInArrow(_linker(bits), "a long, b long").distinct()
+    return batched(dealt, _linker(bits), "a long, b long").distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:

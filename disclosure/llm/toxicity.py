@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import table
+from disclosure.llm.common import batched, table
 
 #: Bounds of the labelled sample, in rows; three quarters of it set the weights, the rest the calibration.
 TOXIC_ROWS, CLEAN_ROWS = 8000, 16_000
@@ -150,7 +150,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", tex
     drawn = known.where(F.floor(draw / 4) < share * 1_000_000).select("id", "toxic", (draw % 4).alias("quarter"))
     sample = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(drawn), "id")  # bounded by the two numbers of rows
     sample = sample.dropDuplicates(["text"])  # copies of one text are one witness
-    first = sample.where("quarter > 0").select("toxic", "text").mapInArrow(_counts, "token string, toxic long, clean long")
+    first = batched(sample.where("quarter > 0").select("toxic", "text"), _counts, "token string, toxic long, clean long")
     seen = first.groupBy("token").agg(F.sum("toxic").alias("t"), F.sum("clean").alias("c")).where("t + c >= 3")
     # tokens that can pass the threshold at all; the sample bounds their number
     n = seen.agg(F.sum("t"), F.sum("c")).first()
@@ -164,9 +164,9 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", tex
     model = ToxicModel(weights)
     calibrate = sample.where("quarter = 0").select("toxic", "text")
     facts = "toxic int, words long, best double, total double, chance long"
-    clean = calibrate.where("toxic = 0").mapInArrow(_facts(model), facts).agg(F.sum("chance"), F.sum("words")).first()
+    clean = batched(calibrate.where("toxic = 0"), _facts(model), facts).agg(F.sum("chance"), F.sum("words")).first()
     model.k = max(1e-4, ((clean[0] or 0) + 0.5) * math.exp(2.0) / max(clean[1] or 1, 1))
-    rows = calibrate.mapInArrow(_facts(model), facts).select("toxic", "best", "total").collect()
+    rows = batched(calibrate, _facts(model), facts).select("toxic", "best", "total").collect()
     y = np.array([r["toxic"] for r in rows], float)
     if 0 < y.sum() < len(y):
         x = np.array([(1.0, r["best"], math.sqrt(r["total"])) for r in rows])
@@ -189,7 +189,7 @@ def score_toxicity(docs: DataFrame, model: ToxicModel, id_col: str = "doc_id", t
     Null and empty texts have no evidence and get the calibrated base score. Repeated rows and null
     ids stay as they are; no other column is read.
     """
-    return docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")).mapInArrow(_scorer(model), "doc_id long, score double, passages string").withColumnRenamed("doc_id", id_col)
+    return batched(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")), _scorer(model), "doc_id long, score double, passages string").withColumnRenamed("doc_id", id_col)
 
 
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
