@@ -180,3 +180,42 @@ def bench_grid(spark: SparkSession, sf_dir: str, folder: str, copies: int = 7, r
         stored = _written(spark, protect(t, WHO, store=s), f"{folder}/view{i}")
         rows += _timed("W8", "materialised", f"s={p}", stored(spark), runs)
     return spark.createDataFrame(rows, ROWS)
+
+
+def storage_grid(spark: SparkSession, sf_dir: str, folder: str, copies: int = 7, runs: int = 3) -> DataFrame:
+    """W9-W11 on stored copies: choice layouts over choice and application selectivity, wide relations, numbers of categories."""
+    names, key = choice_names(5), ("unique2",)
+    ids = {c: i for i, c in enumerate(names)}
+    plain = _written(spark, synth.bench_rel(spark, sf_dir, copies), f"{folder}/internal")
+    n = plain(spark).count()
+    bare = _written(spark, plain(spark).drop(*names), f"{folder}/bare")
+    for c, df in to_multi_external(plain(spark), key, list(names)).items():
+        df.write.mode("overwrite").parquet(f"{folder}/multi/{c}")
+    to_single_external(plain(spark), key, list(names), ids).write.mode("overwrite").partitionBy("choice_id").parquet(f"{folder}/single")
+    single = lambda: spark.read.parquet(f"{folder}/single")
+    layouts = {
+        "internal": (plain, names, None),
+        "multi": (bare, (), MultiExternal(key, {c: (lambda c=c: spark.read.parquet(f"{folder}/multi/{c}")) for c in names})),
+        "single": (bare, (), SingleExternal(key, single, ids)),
+        "folded": (bare, (), SingleExternal(key, single, ids, folded=True)),
+    }
+    rows: list[tuple] = []
+    for layout, (source, hidden, storage) in layouts.items():
+        for i in (0, 1, 2, 3):
+            store, table = bench_store(spark, source, one_category(f"choice_{i}"), hidden, storage)
+            for share in (10, 100):
+                df = protect(table, WHO, store=store).where(F.col("unique1") * 100 < share * n)
+                rows += _timed("W9", layout, f"s={synth.PERCENT[i]},a={share}", df, runs)
+    for width in (50, 100):
+        wide = _written(spark, synth.bench_rel(spark, sf_dir, copies, width), f"{folder}/wide{width}")
+        for i in (0, 1, 2):
+            store, table = bench_store(spark, wide, one_category(f"choice_{i}"), choice_names(width))
+            rows += _timed("W10", f"internal{width}", f"s={synth.PERCENT[i]}", protect(table, WHO, store=store), runs)
+            store, table = bench_store(spark, bare, one_category(f"choice_{i}"), (), layouts["multi"][2])
+            rows += _timed("W10", f"multi{width}", f"s={synth.PERCENT[i]}", protect(table, WHO, store=store), runs)
+    eight = _written(spark, bench_source(sf_dir, copies)(spark), f"{folder}/eight")
+    for k in (1, 2, 4, 8):
+        store, table = bench_store(spark, eight, grouped(k, "choice_3"), choice_names(8))
+        rows += _timed("W11", "outer", f"k={k}", protect_table(table, WHO, store=store), runs)
+        rows += _timed("W11", "case", f"k={k}", protect(table, WHO, store=store), runs)
+    return spark.createDataFrame(rows, ROWS)
