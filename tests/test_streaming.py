@@ -67,3 +67,19 @@ def test_event_time_warning(spark, small, caplog):
     streaming.protect_stream(df, store.tables["events"], demo.CHARITY, store=store, event_time="user_id")
     assert "event time" in caplog.text
     assert df.where(F.expr(choice_sql("user_id", 2, 50))).count() == df.where("person_choice = 1").count()
+
+
+def test_event_files_arriving_late_and_out_of_order(spark, small, tmp_path):
+    """Day files in shuffled order: masks do not depend on arrival."""
+    from disclosure.sources import SCHEMAS
+
+    days = demo.given(spark, small, "events").withColumn("d", F.dayofyear("ts") % 3)
+    for d in (2, 0, 1):
+        days.where(F.col("d") == d).drop("d").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    store = store_of(spark, small)
+    sdf = streaming.with_choices(streaming.events_source(spark, str(tmp_path / "in")), "events")
+    got = streaming.run_available_now(streaming.protect_stream(sdf, store.tables["events"], demo.CHARITY, store=store))
+    assert bag(got) == bag(enforced(spark, small).table("events", app="charity_app"))
+    for name, schema in SCHEMAS.items():
+        read = demo.given(spark, small, name).schema
+        assert [(f.name, f.dataType) for f in read] == [(f.name, f.dataType) for f in spark.createDataFrame([], schema).schema], name
