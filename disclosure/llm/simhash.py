@@ -194,7 +194,12 @@ def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
 
     Rows that agree in id and text stay or go together.
     """
-    grouped = materialise(_grouped(docs, id_col, text_col, bits).select("c", F.struct(F.col("doc_id").alias("id"), "mark").alias("key")), "grouped")
+    grouped = _grouped(docs, id_col, text_col, bits).select("c", F.struct(F.col("doc_id").alias("id"), "mark").alias("key"))
+    return drop_all_but_first(docs, materialise(grouped, "grouped"), id_col, text_col)
+
+
+def drop_all_but_first(docs: DataFrame, grouped: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """`docs` with the first row of each component of `grouped(c, key)`; ties in id and text stay together."""
     order = F.struct(F.col("key.id").isNull().alias("none"), F.col("key.id").alias("id"), F.col("key.mark").alias("mark"))
     heads = grouped.groupBy("c").agg(F.min(order).alias("head"))
     gone = grouped.join(heads, "c").where((order != F.col("head")) | F.col("key.id").isNull() & (F.col("key.mark") != F.col("head.mark"))).select("key")
