@@ -13,8 +13,8 @@ from pyspark.sql.types import StructType
 
 from disclosure.llm.common import batched, table
 
-#: Bound of the labelled sample for each language, in rows, and of the bytes that a row adds.
-SAMPLE_ROWS, SAMPLE_BYTES = 1500, 20_000
+#: Bound of the labelled sample for each language, in rows.
+SAMPLE_ROWS = 1500
 BUCKET_BITS = 16
 #: Trigrams of a segment; overlapping trigrams repeat evidence, so log-likelihoods count a third.
 SEGMENT, TEMPER = 32, 1 / 3
@@ -40,9 +40,9 @@ def _counter(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     counts: dict[str, np.ndarray] = {}
     for batch in batches:
         for lang, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-            raw = np.frombuffer(text.as_buffer(), np.uint8)[:SAMPLE_BYTES]
-            if len(raw) > 2:
-                got = np.bincount(trigram_buckets(raw), minlength=1 << BUCKET_BITS)
+            raw = np.frombuffer(text.as_buffer(), np.uint8)
+            for at in range(0, len(raw) - 2, CHUNK):
+                got = np.bincount(trigram_buckets(raw[at : at + CHUNK + 2]), minlength=1 << BUCKET_BITS)
                 counts[lang] = counts[lang] + got if lang in counts else got
     for lang, got in counts.items():
         at = np.flatnonzero(got)
@@ -184,7 +184,7 @@ def _predictor(model: LanguageModel):
 
 
 def fit_languages(labelled: DataFrame, lang_col: str = "lang", text_col: str = "text", id_col: str = "doc_id", rows: int = SAMPLE_ROWS) -> LanguageModel:
-    """Trigram model from at most about `rows` labelled rows a language, drawn by a hash of the id."""
+    """Trigram model from the whole texts of at most about `rows` labelled rows a language, drawn by a hash of the id."""
     known = labelled.select(F.col(id_col).alias("id"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).where("lang is not null and text is not null")
     sizes = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     if not sizes:
