@@ -214,8 +214,20 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
     return batched(out, _predictor(model), "id long, lang_pred string, score double, languages string").withColumnRenamed("id", id_col)
 
 
+def _lettered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows whose first column, which is left out, has a letter."""
+    for batch in batches:
+        keep = pa.array([t.is_valid and bool(_LETTER.search(t.as_py())) for t in batch.column(0)], pa.bool_())
+        yield pa.RecordBatch.from_arrays(batch.columns[1:], names=batch.schema.names[1:]).filter(keep)
+
+
 def drop_unknown(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> DataFrame:
-    """`docs` without the rows whose language is `und`: null text and text without a letter."""
+    """`docs` without null text and text without a letter.
+
+    These are the rows whose language is `und`; where the model could learn no language, all others stay too.
+    """
+    if not model.names:
+        return batched(docs.select(F.col(text_col).alias("__text"), "*"), _lettered, docs.schema)
     own = [f"c{i}" for i in range(len(docs.columns))]  # names of the input may clash with the added ones
     found = with_language(docs.toDF(*own), model, own[docs.columns.index(text_col)])
     return found.where(F.col("lang_pred") != UNKNOWN).select(*own).toDF(*docs.columns)

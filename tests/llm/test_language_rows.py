@@ -1,5 +1,6 @@
 """What the language model learns from, and what happens where it can learn nothing."""
 
+import corpus_pipeline
 import numpy as np
 
 from disclosure.llm import language
@@ -16,3 +17,11 @@ def test_whole_texts_are_counted(spark, monkeypatch):
     counts = np.stack([np.bincount(language.trigram_buckets(np.frombuffer(t.encode(), np.uint8)), minlength=1 << language.BUCKET_BITS) for t in (other, long)]).astype(float)
     assert got.names == ["de", "en"]
     assert np.allclose(got.table, language.LanguageModel(["de", "en"], counts).table)
+
+
+def test_rows_stay_where_no_row_has_a_language(spark, small):
+    rows = [(1, "some words", None), (2, None, None), (3, "12 34", None), (None, "é", None), (5, "", None)]
+    docs = spark.createDataFrame([(d, t, lang, "s", 0) for d, t, lang in rows], DOCS)
+    kept = corpus_pipeline.keep_known_languages(spark, docs, small)
+    assert kept.columns == docs.columns
+    assert {(r.doc_id, r.text) for r in kept.collect()} == {(1, "some words"), (None, "é")}
