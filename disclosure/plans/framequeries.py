@@ -419,6 +419,16 @@ def join_range_date(spark, sf_dir):
     return range_join(l, o, "l_shipdate", "o_orderdate", "until").select("o_orderkey", "l_orderkey", "l_linenumber", "l_shipdate")
 
 
+@query("join_range_date_whole", oracle.over(("orders", "lineitem"), "SELECT o.o_orderkey, count(*) AS pairs, CAST(sum(l.l_linenumber) AS BIGINT) AS numbers, min(l.l_shipdate) AS first_shipped, max(l.l_shipdate) AS last_shipped FROM {orders} o JOIN {lineitem} l ON l.l_shipdate >= o.o_orderdate AND l.l_shipdate < o.o_orderdate + INTERVAL 3 DAY GROUP BY o.o_orderkey"))
+def join_range_date_whole(spark, sf_dir):
+    """All pairs of `join_range_date` over whole tables, counted for each order."""
+    session = enforced(spark, sf_dir, "strict")
+    o = session.table("orders", app="charity_app").select("o_orderkey", "o_orderdate", (F.col("o_orderdate") + F.expr("INTERVAL 3 DAY")).alias("until"))
+    l = session.table("lineitem", app="charity_app").select("l_linenumber", "l_shipdate")
+    pairs = range_join(l, o, "l_shipdate", "o_orderdate", "until", width_days=3)
+    return pairs.groupBy("o_orderkey").agg(F.count("*").alias("pairs"), F.sum("l_linenumber").alias("numbers"), F.min("l_shipdate").alias("first_shipped"), F.max("l_shipdate").alias("last_shipped"))
+
+
 @query("join_interval_events", oracle.over(("events",), "SELECT a.event_id AS first_id, b.event_id AS second_id FROM {events} a JOIN {events} b ON a.user_id = b.user_id AND a.event_id < b.event_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 3600000000"))
 def join_interval_events(spark, sf_dir):
     ev = enforced(spark, sf_dir, "strict").table("events", app="charity_app")
