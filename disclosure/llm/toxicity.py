@@ -145,7 +145,8 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", tex
     sizes = {r["toxic"]: r["n"] for r in known.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
     if not sizes.get(1) or not sizes.get(0):
         return ToxicModel({})
-    share = F.when(F.col("toxic") == 1, F.lit(min(1.0, toxic_rows / sizes[1]))).otherwise(F.lit(min(1.0, clean_rows / sizes[0])))
+    rates = min(1.0, clean_rows / sizes[0]), min(1.0, toxic_rows / sizes[1])
+    share = F.when(F.col("toxic") == 1, F.lit(rates[1])).otherwise(F.lit(rates[0]))
     draw = F.pmod(F.xxhash64(F.lit(11), "id"), F.lit(4_000_000))
     drawn = known.where(F.floor(draw / 4) < share * 1_000_000).select("id", "toxic", (draw % 4).alias("quarter"))
     sample = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(drawn), "id")  # bounded by the two numbers of rows
@@ -170,7 +171,9 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", tex
     y = np.array([r["toxic"] for r in rows], float)
     if 0 < y.sum() < len(y):
         x = np.array([(1.0, r["best"], math.sqrt(r["total"])) for r in rows])
-        model.coef = tuple(float(v) for v in _logistic(x, y))
+        level, *slopes = _logistic(x, y)
+        # the draw multiplies the odds of toxic rows by the ratio of the rates; scores are of the table as it is
+        model.coef = (float(level) - math.log(rates[1] / rates[0]), *(float(v) for v in slopes))
     return model
 
 
