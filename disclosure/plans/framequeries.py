@@ -572,6 +572,13 @@ def guard_update(spark, sf_dir):
     return audit.guard_update(store.tables["customer"], demo.CHARITY, ["c_name"], changed, store=store)
 
 
+@query("guard_update_whole", f"SELECT c_custkey FROM customer WHERE {h('c_custkey', 3, 90)} AND {h('c_custkey', 2, 50)}")
+def guard_update_whole(spark, sf_dir):
+    """`guard_update` with every customer as a changed row."""
+    store = store_of(spark, sf_dir)
+    return audit.guard_update(store.tables["customer"], demo.CHARITY, ["c_name"], given(spark, sf_dir, "customer").select("c_custkey"), store=store)
+
+
 @query("audit_report")
 def audit_report(spark, sf_dir):
     session = EnforcedSession(spark, store_of(spark, sf_dir))
