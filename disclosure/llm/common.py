@@ -28,10 +28,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """The folder that the cluster names in spark.checkpoint.dir.
 
-    Only where the session names none (tests on one machine) a temporary folder is set.
+    Only where the session names none and runs on one machine (tests), a temporary folder is set.
     """
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         named = tempfile.mkdtemp(prefix="checkpoints-")
         atexit.register(shutil.rmtree, named, True)
         spark.sparkContext.setCheckpointDir(named)
@@ -106,8 +108,45 @@ def lower_ascii(col):
     return F.translate(col, UPPER, LOWER)
 
 
+def place(docs: DataFrame, name: str) -> int:
+    """Position of a column: the first with the very name, else the first that differs in case only."""
+    names = docs.columns
+    return names.index(name) if name in names else [n.lower() for n in names].index(name.lower())
+
+
+def numbered(docs: DataFrame) -> DataFrame:
+    """`docs` with its columns renamed c0, c1, ..., so that no name of the input clashes with a name used inside."""
+    return docs.toDF(*[f"c{i}" for i in range(len(docs.columns))])
+
+
+def picked(docs: DataFrame, **wanted: str) -> DataFrame:
+    """The wanted columns alone under new names; other columns, whatever their names, do not matter."""
+    own = numbered(docs)
+    return own.select(*[F.col(f"c{place(docs, name)}").alias(new) for new, name in wanted.items()])
+
+
 #: Row keys (16 bytes each) up to this many are broadcast, more are joined by a shuffle.
 BROADCAST_KEYS = 1_000_000
+#: At most so many groups are called large and broadcast; all others meet their rows by a shuffle.
+LARGE_GROUPS = 100_000
+
+
+def large_from(rows: int, groups: int | None = None) -> int:
+    """Rows from which a group is large, so that at most `groups` (default: LARGE_GROUPS) of all groups can be."""
+    return rows // (LARGE_GROUPS if groups is None else groups) + 2
+
+
+def join_groups(rows: DataFrame, groups: DataFrame, key: str, size: str, total: int, sizes: DataFrame | None = None) -> DataFrame:
+    """Inner join of rows with the group that each belongs to, one row a group; `size` counts a group's rows.
+
+    Large groups, which counting bounds to LARGE_GROUPS, are broadcast, so their rows stay where
+    they are; the rows of all other groups are shuffled by key, and none of those keys is heavy.
+    Where rows may have a key that no group has, `sizes` gives the counts of all keys.
+    """
+    is_large = F.col(size) >= large_from(total)
+    large = F.broadcast((groups if sizes is None else sizes).where(is_large).select(key))
+    heavy = rows.join(F.broadcast(groups.where(is_large)), key)
+    return heavy.unionByName(rows.join(large, key, "left_anti").join(groups.where(~is_large), key))
 
 
 def row_key(id_col: str = "doc_id", text_col: str = "text"):
@@ -116,9 +155,15 @@ def row_key(id_col: str = "doc_id", text_col: str = "text"):
 
 
 def without_rows(docs: DataFrame, keys: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Rows of `docs` whose key is not in `keys(key)`."""
-    gone = materialise(keys.select("key.id", "key.mark").distinct(), "dropped-rows").withColumnsRenamed({"id": "__id", "mark": "__mark"})
+    """Rows of `docs` whose key is not in `keys(key)`.
+
+    Rows with a null id or text have keys like others; rows that repeat stay or go together; a key
+    may be listed more than once; an empty table of keys keeps every row, an empty `docs` gives
+    none. Columns of any name are kept as they are. Texts of any length count by their hash.
+    """
+    gone = materialise(keys.select(F.col("key.id").alias("gone_id"), F.col("key.mark").alias("gone_mark")).distinct(), "dropped-rows")
     if gone.count() <= BROADCAST_KEYS:
         gone = F.broadcast(gone)
-    met = F.col(id_col).cast("long").eqNullSafe(F.col("__id")) & (F.xxhash64(text_col) == F.col("__mark"))
-    return docs.join(gone, met, "left_anti")
+    own = numbered(docs)
+    met = F.col(f"c{place(docs, id_col)}").cast("long").eqNullSafe(F.col("gone_id")) & (F.xxhash64(f"c{place(docs, text_col)}") == F.col("gone_mark"))
+    return own.join(gone, met, "left_anti").toDF(*docs.columns)
