@@ -12,10 +12,11 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import batched, materialise, table, without_rows
+from disclosure.llm.common import batched, join_groups, materialise, picked, table, without_rows
 
 SHINGLE, MAX_BITS, SEED = 4, 4, 42
-#: Fingerprints of one posting list that a task compares at once; longer lists are dealt out in pairs of blocks.
+#: Fingerprints of one posting list that a task compares at once. Longer lists are split by a fourth byte, which
+#: near pairs share too; those still longer are dealt out in pairs of blocks.
 BLOCK = 2000
 _SPACE = re.compile(rb"[\x20\x09-\x0D]+")
 _BITS = np.arange(64, dtype=np.uint64)
@@ -60,9 +61,10 @@ def position_sets(bytes_: int = 8) -> list[tuple[int, ...]]:
 def forest(fp: np.ndarray, side: np.ndarray, bits: int) -> list[tuple[int, int]]:
     """Links that join what is near in one posting list, without circles.
 
-    A pair must share 8 - bits bytes by position and then, verified, differ in few bits; entries of
-    the same side other than 0 are not compared. Grows one component at a time, so memory is that
-    of the list and work falls with every entry found.
+    Shared bytes are tallied by position; a pair that shares fewer than 8 - bits cannot be near and
+    goes no further, the others are verified bit by bit. Entries of the same side other than 0 are
+    not compared. Grows one component at a time, so memory is that of the list and work falls with
+    every entry found.
     """
     own = fp.view(np.uint8).reshape(-1, 8)
     left, out = np.arange(len(fp)), []
@@ -70,17 +72,23 @@ def forest(fp: np.ndarray, side: np.ndarray, bits: int) -> list[tuple[int, int]]
         front, left = [int(left[0])], left[1:]
         while front and len(left):
             x = front.pop()
-            tally = (own[left] == own[x]).sum(1, dtype=np.uint8)
-            near = (tally >= 8 - bits) & (np.bitwise_count(fp[left] ^ fp[x]) <= bits)
+            likely = tallied(own, left, x) >= 8 - bits
             if side[x]:
-                near &= side[left] != side[x]
-            found = left[near].tolist()
-            left = left[~near]
+                likely &= side[left] != side[x]
+            some = np.flatnonzero(likely)
+            some = some[np.bitwise_count(fp[left[some]] ^ fp[x]) <= bits]
+            found = left[some].tolist()
+            left = np.delete(left, some)
             out += [(x, y) for y in found]
             front += found
     return out
 
 
+def tallied(own: np.ndarray, others: np.ndarray, x: int) -> np.ndarray:
+    """How many bytes each of the others shares with `x`, position by position."""
+    return (own[others] == own[x]).sum(1, dtype=np.uint8)
+
+
 def _linker(bits: int):
     """Links of each posting list (rows sorted by list), thinned to a forest: no list gives more links than entries."""
 
@@ -118,21 +126,31 @@ def _linker(bits: int):
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, hash of the text as given, fp) of every row; null text counts as empty."""
-    return batched(docs.select(F.col(id_col).cast("long"), F.xxhash64(text_col), F.col(text_col).cast("binary")), _prints, "doc_id long, mark long, fp long")
+    return batched(picked(docs, doc=id_col, text=text_col).select(F.col("doc").cast("long"), F.xxhash64("text"), F.col("text").cast("binary")), _prints, "doc_id long, mark long, fp long")
 
 
 def links(nodes: DataFrame, bits: int = MAX_BITS) -> DataFrame:
     """Links (a, b) between distinct fingerprints `nodes(fp, node)` that differ in at most `bits` bits.
 
     Links that close a circle inside one posting list are left out; connectedness is that of all.
+    Entries of a list share three bytes by position, and near ones share a fourth: a list longer
+    than BLOCK is replaced by the lists of its triples with each further position, so unlike entries
+    part. What is longer still is compared in pairs of blocks. No links where there are no nodes;
+    fingerprints and nodes must not be null and must be distinct.
     """
     if bits > 4:
         raise ValueError("the index guarantees pairs of up to four differing bits")
     byte = [F.shiftrightunsigned("fp", 8 * p).bitwiseAND(F.lit(255)) for p in range(8)]
-    keys = [F.lit(i << 24) + byte[a] + byte[b] * 256 + byte[c] * 65536 for i, (a, b, c) in enumerate(position_sets())]
+    triples = position_sets()
+    keys = [F.lit(i << 24).cast("long") + byte[a] + byte[b] * 256 + byte[c] * 65536 for i, (a, b, c) in enumerate(triples)]
     postings = nodes.select("fp", "node", F.explode(F.array(*keys)).alias("list"))
-    long = postings.groupBy("list").agg(F.count("*").alias("n")).where(F.col("n") > BLOCK).select("list", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
-    dealt = postings.join(long, "list", "left")
+    crowded = materialise(postings.groupBy("list").agg(F.count("*").alias("n")).where(F.col("n") > BLOCK).select("list", F.lit(True).alias("long")), "long-lists")
+    known = postings.join(crowded, "list", "left")
+    index = F.shiftrightunsigned("list", 24)
+    further = [F.when(~index.isin([i for i, t in enumerate(triples) if p in t]), ((F.col("list") * 8 + p) * 256 + byte[p]) + F.lit(1 << 60)) for p in range(8)]
+    split = known.where("long").select("fp", "node", F.explode(F.array_compact(F.array(*further))).alias("list"))
+    wide = split.groupBy("list").agg(F.count("*").alias("n")).where(F.col("n") > BLOCK).select("list", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
+    dealt = known.where("long is null").select("list", "fp", "node", F.lit(None).cast("int").alias("blocks")).unionByName(split.join(wide, "list", "left"))
     block = F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int")
     other = F.explode(F.when(F.col("blocks").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))).alias("other")
     dealt = dealt.select("list", "fp", "node", F.coalesce(block, F.lit(0)).alias("own"), other)
@@ -171,7 +189,8 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     Texts of four words or fewer are one shingle; texts without words, and null texts, have
     fingerprint zero and link like others. Equal fingerprints are one node, so copies cost nothing
     more. Null ids take part but never name a component, unless it has no other id; repeated rows
-    come out as often as they go in.
+    come out as often as they go in. Long texts are hashed whole, some shingles at a time; an empty
+    table gives no rows; columns other than the two are not read, whatever their names.
     """
     return _grouped(docs, id_col, text_col, bits).select(
         F.col("doc_id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"),
@@ -181,18 +200,20 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 def _grouped(docs: DataFrame, id_col: str, text_col: str, bits: int) -> DataFrame:
     prints = materialise(fingerprints(docs, id_col, text_col), "fingerprints")
-    nodes = prints.groupBy("fp").agg(F.min("doc_id").alias("first"))
+    nodes = prints.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count("*").alias("copies"))
     # a fingerprint whose ids are all null still needs a node of its own
-    nodes = materialise(nodes.select("fp", F.coalesce("first", F.lit(1 << 62) + F.shiftrightunsigned("fp", 3)).alias("node")), "nodes")
-    found = components(links(nodes, bits))
-    named = nodes.join(found, "node", "left").select("fp", F.coalesce("component", "node").alias("c"))
-    return prints.join(named, "fp")
+    nodes = materialise(nodes.select("fp", F.coalesce("first", F.lit(1 << 62) + F.shiftrightunsigned("fp", 3)).alias("node"), "copies"), "nodes")
+    found = components(links(nodes.select("fp", "node"), bits))
+    named = materialise(nodes.join(found, "node", "left").select("fp", F.coalesce("component", "node").alias("c"), "copies"), "named")
+    return join_groups(prints, named, "fp", "copies", prints.count())
 
 
 def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", bits: int = MAX_BITS) -> DataFrame:
     """`docs` with one row of each component: the one with the smallest id (nulls last), then the smallest text hash.
 
-    Rows that agree in id and text stay or go together.
+    Rows that agree in id and text stay or go together. Null and empty texts are alike; long texts
+    are hashed whole; an empty table stays empty; all columns come out as they went in, whatever
+    their names.
     """
     grouped = _grouped(docs, id_col, text_col, bits).select("c", F.struct(F.col("doc_id").alias("id"), "mark").alias("key"))
     return drop_all_but_first(docs, materialise(grouped, "grouped"), id_col, text_col)
@@ -201,8 +222,8 @@ def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
 def drop_all_but_first(docs: DataFrame, grouped: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """`docs` with the first row of each component of `grouped(c, key)`; ties in id and text stay together."""
     order = F.struct(F.col("key.id").isNull().alias("none"), F.col("key.id").alias("id"), F.col("key.mark").alias("mark"))
-    heads = grouped.groupBy("c").agg(F.min(order).alias("head"))
-    gone = grouped.join(heads, "c").where((order != F.col("head")) | F.col("key.id").isNull() & (F.col("key.mark") != F.col("head.mark"))).select("key")
+    heads = materialise(grouped.groupBy("c").agg(F.min(order).alias("head"), F.count("*").alias("n")).where("n > 1"), "heads")
+    gone = join_groups(grouped, heads, "c", "n", grouped.count()).where((order != F.col("head")) | F.col("key.id").isNull() & (F.col("key.mark") != F.col("head.mark"))).select("key")
     return without_rows(docs, gone, id_col, text_col)
 
 
