@@ -11,17 +11,18 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from disclosure.llm.common import batched, table
+from disclosure.llm.common import batched, numbered, picked, place, table
 
 #: Bound of the labelled sample for each language, in rows.
 SAMPLE_ROWS = 1500
 BUCKET_BITS = 16
 #: Trigrams of a segment; overlapping trigrams repeat evidence, so log-likelihoods count a third.
 SEGMENT, TEMPER = 32, 1 / 3
-ROUNDS, SMALL = 6, 0.02
+#: Expectation-maximisation stops where no proportion of a batch moves by more than SETTLED, at latest after ROUNDS.
+ROUNDS, SETTLED, SMALL = 100, 1e-3, 0.02
 CHUNK = 1 << 20
 UNKNOWN = "und"
-_LETTER = re.compile(r"[^\W\d_]")
+_ASCII_LETTER = re.compile("[A-Za-z]")
 #: Bytes as features: A-Z lower-cased, other ASCII but letters a space.
 _FOLD = np.arange(256, dtype=np.uint8)
 _FOLD[65:91] += 32
@@ -29,6 +30,11 @@ _FOLD[[b for b in range(128) if not (97 <= _FOLD[b] <= 122)]] = 32
 _NEW = (pa.string(), pa.float64(), pa.string())
 
 
+def has_letter(text: str) -> bool:
+    """Whether a text has a letter of any script; digits, fractions and numerals are none."""
+    return _ASCII_LETTER.search(text) is not None or any(map(str.isalpha, text))
+
+
 def trigram_buckets(raw: np.ndarray) -> np.ndarray:
     """Bucket of the trigram that starts at each byte but the last two."""
     x = _FOLD[raw].astype(np.uint32)
@@ -97,16 +103,27 @@ def mixtures(ll: np.ndarray, per: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     ll = (ll - ll.max(1, keepdims=True)) * TEMPER
     like, of = np.exp(ll), np.repeat(np.arange(docs), per)
 
-    def fit(like, of, starts, per, pi, rounds):
-        for _ in range(rounds):
-            r = like * pi[of]
+    def fit(like, of, starts, per, pi):
+        """Proportions at which the likelihood no longer rises, and its logarithm; settled texts drop out."""
+        pi = pi.copy()
+        live = np.arange(len(per))
+        some, at, begin, n = like, of, starts, per
+        for _ in range(ROUNDS):
+            r = some * pi[live][at]
             r /= np.maximum(r.sum(1, keepdims=True), 1e-300)
-            pi = np.add.reduceat(r, starts, axis=0) / per[:, None]
+            new = np.add.reduceat(r, begin, axis=0) / n[:, None]
+            moves = np.abs(new - pi[live]).max(1) > SETTLED
+            pi[live] = new
+            if not moves.any():
+                break
+            if moves.sum() * 2 < len(moves):
+                some, live, n = some[moves[at]], live[moves], n[moves]
+                at, begin = np.repeat(np.arange(len(live)), n), np.cumsum(n) - n
         return pi, np.add.reduceat(np.log(np.maximum((like * pi[of]).sum(1), 1e-300)), starts)
 
     kept = np.flatnonzero(full)
     dense = np.repeat(np.arange(len(kept)), per[kept])
-    got, _ = fit(like, dense, starts[kept], per[kept], pi[kept], ROUNDS)
+    got, _ = fit(like, dense, starts[kept], per[kept], pi[kept])
     order = np.argsort(-got, axis=1, kind="stable")
     sets = np.zeros_like(got, bool)
     sets[np.arange(len(kept)), order[:, 0]] = True
@@ -121,7 +138,7 @@ def mixtures(ll: np.ndarray, per: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
             allowed = np.zeros((len(mixed), langs), bool)
             np.put_along_axis(allowed, order[mixed, :size], True, 1)
             start = np.where(allowed, np.maximum(got[mixed], 1e-6), 0)
-            p, fitted = fit(like[rows], owner, begin, n, start / start.sum(1, keepdims=True), 3)
+            p, fitted = fit(like[rows], owner, begin, n, start / start.sum(1, keepdims=True))
             value = fitted - 0.5 * size * np.log(np.maximum(n, 2))
             better = value > best
             best[better], pick[better] = value[better], p[better]
@@ -154,7 +171,7 @@ def _predictor(model: LanguageModel):
 
             held = 0
             for i, text in enumerate(texts):
-                if not model.names or not text.is_valid or not _LETTER.search(s := text.as_py()):
+                if not model.names or not text.is_valid or not has_letter(s := text.as_py()):
                     continue
                 raw = s.encode()
                 raw = raw if len(raw) > 2 else raw + b"  "
@@ -184,8 +201,13 @@ def _predictor(model: LanguageModel):
 
 
 def fit_languages(labelled: DataFrame, lang_col: str = "lang", text_col: str = "text", id_col: str = "doc_id", rows: int = SAMPLE_ROWS) -> LanguageModel:
-    """Trigram model from the whole texts of at most about `rows` labelled rows a language, drawn by a hash of the id."""
-    known = labelled.select(F.col(id_col).alias("id"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).where("lang is not null and text is not null")
+    """Trigram model from the whole texts of at most about `rows` labelled rows a language, drawn by a hash of the id.
+
+    Rows without language or text teach nothing; repeated rows count as often as they stand; rows
+    with null ids are drawn together. Texts of any length are counted whole, piece by piece. Where
+    no row is left, the model has no language. Columns other than the three are not read.
+    """
+    known = picked(labelled, id=id_col, lang=lang_col, text=text_col).where("lang is not null and text is not null")
     sizes = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     if not sizes:
         return LanguageModel([], np.zeros((0, 0)))
@@ -199,38 +221,54 @@ def fit_languages(labelled: DataFrame, lang_col: str = "lang", text_col: str = "
     return LanguageModel(names, counts)
 
 
+_ADDED = ("lang_pred", "score", "languages")
+
+
 def with_language(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> DataFrame:
     """`docs` with lang_pred, score and languages added: the likeliest language, its share of the text, the chosen set.
 
-    Null text, or text without a letter, is `und` with score 0. One pass, no shuffle.
+    Null text, or text without a letter, is `und` with score 0, and so is every text where the model
+    knows no language. Columns of `docs` with one of the three names are replaced. Repeated rows are
+    judged alike, long texts whole and piece by piece; an empty table stays empty. One pass, no shuffle.
     """
-    schema = StructType([*docs.schema.fields, *StructType.fromDDL("lang_pred string, score double, languages string").fields])
-    return batched(docs.select(F.col(text_col).alias("__text"), "*"), _predictor(model), schema)
+    kept = [i for i, c in enumerate(docs.columns) if c.lower() not in _ADDED]
+    own = numbered(docs)
+    text = F.col(f"c{place(docs, text_col)}").cast("string").alias("text")
+    schema = StructType([*[own.schema[i] for i in kept], *StructType.fromDDL("lang_pred string, score double, languages string").fields])
+    found = batched(own.select(text, *[f"c{i}" for i in kept]), _predictor(model), schema)
+    return found.toDF(*[docs.columns[i] for i in kept], *_ADDED)
 
 
 def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, lang_pred, score, languages) of every row; repeated rows and null ids stay as they are."""
-    out = docs.select(F.col(text_col).cast("string").alias("__text"), F.col(id_col).cast("long").alias("id"))
+    """(id, lang_pred, score, languages) of every row; repeated rows and null ids stay as they are.
+
+    Null text, or text without a letter, is `und` with score 0; long texts are judged whole; an
+    empty table gives no rows; columns other than the two are not read.
+    """
+    out = picked(docs, text=text_col, id=id_col).select(F.col("text").cast("string"), F.col("id").cast("long"))
     return batched(out, _predictor(model), "id long, lang_pred string, score double, languages string").withColumnRenamed("id", id_col)
 
 
 def _lettered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows whose first column, which is left out, has a letter."""
     for batch in batches:
-        keep = pa.array([t.is_valid and bool(_LETTER.search(t.as_py())) for t in batch.column(0)], pa.bool_())
+        keep = pa.array([t.is_valid and has_letter(t.as_py()) for t in batch.column(0)], pa.bool_())
         yield pa.RecordBatch.from_arrays(batch.columns[1:], names=batch.schema.names[1:]).filter(keep)
 
 
 def drop_unknown(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> DataFrame:
     """`docs` without null text and text without a letter.
 
-    These are the rows whose language is `und`; where the model could learn no language, all others stay too.
+    These are the rows whose language is `und`; where the model could learn no language, all others
+    stay too. Repeated rows stay or go together; an empty table stays empty; long texts are judged
+    whole; all columns come out as they went in, whatever their names.
     """
+    own = numbered(docs)
+    text = f"c{place(docs, text_col)}"
     if not model.names:
-        return batched(docs.select(F.col(text_col).alias("__text"), "*"), _lettered, docs.schema)
-    own = [f"c{i}" for i in range(len(docs.columns))]  # names of the input may clash with the added ones
-    found = with_language(docs.toDF(*own), model, own[docs.columns.index(text_col)])
-    return found.where(F.col("lang_pred") != UNKNOWN).select(*own).toDF(*docs.columns)
+        return batched(own.select(F.col(text).alias("text"), "*"), _lettered, own.schema).toDF(*docs.columns)
+    found = with_language(own, model, text)
+    return found.where(F.col("lang_pred") != UNKNOWN).select(*own.columns).toDF(*docs.columns)
 
 
 def training_rows(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
