@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import batched, table
+from disclosure.llm.common import batched, materialise, picked, table
 
 #: Bounds of the labelled sample, in rows; three quarters of it set the weights, the rest the calibration.
 TOXIC_ROWS, CLEAN_ROWS = 8000, 16_000
@@ -22,7 +22,7 @@ STEM = 5
 PASSAGE_E = 0.05
 _STRIP = ".,;:!?\"'()[]{}<>*_`~|/\\-+=#«»“”„…¿¡"
 _SEEN = pa.schema([("token", pa.string()), ("toxic", pa.int64()), ("clean", pa.int64())])
-_FACTS = pa.schema([("toxic", pa.int32()), ("words", pa.int64()), ("best", pa.float64()), ("total", pa.float64()), ("chance", pa.int64())])
+_FACTS = pa.schema([("mark", pa.string()), ("toxic", pa.int32()), ("words", pa.int64()), ("best", pa.float64()), ("total", pa.float64()), ("chance", pa.int64())])
 _OUT = pa.schema([("doc_id", pa.int64()), ("score", pa.float64()), ("passages", pa.string())])
 
 
@@ -113,10 +113,10 @@ def _facts(model: ToxicModel):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = []
-            for toxic, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+            for mark, toxic, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
                 n, found = model.scan(text.as_py())
                 best, total, _ = model.evidence(n, found)
-                rows.append((toxic, n, best, total, sum(s >= 2.0 for s, _, _ in found)))
+                rows.append((mark, toxic, n, best, total, sum(s >= 2.0 for s, _, _ in found)))
             if rows:
                 yield pa.record_batch([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), _FACTS, strict=True)], schema=_FACTS)
 
@@ -135,39 +135,62 @@ def _logistic(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     return w
 
 
-def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic_rows: int = TOXIC_ROWS, clean_rows: int = CLEAN_ROWS) -> ToxicModel:
-    """Model from at most about `toxic_rows` and `clean_rows` labelled rows, drawn by a hash of the id.
-
-    Weights are log-odds of the share of texts that have a token, with a Dirichlet prior in
-    proportion to the token's overall count; only those far from zero in standard errors are kept.
-    """
-    known = labels.where("toxic is not null").groupBy(F.col(id_col).alias("id")).agg(F.max("toxic").cast("int").alias("toxic"))
+def labelled_sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, toxic_rows: int, clean_rows: int) -> tuple[DataFrame | None, tuple[float, float]]:
+    """(mark, toxic, quarter, text) of the drawn rows, one for each different text, and the rates of clean and toxic rows."""
+    known = picked(labels, id=id_col, toxic="toxic").where("id is not null and toxic is not null").groupBy("id").agg(F.max("toxic").cast("int").alias("toxic"))
+    known = materialise(known, "labels")
     sizes = {r["toxic"]: r["n"] for r in known.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
     if not sizes.get(1) or not sizes.get(0):
-        return ToxicModel({})
+        return None, (1.0, 1.0)
     rates = min(1.0, clean_rows / sizes[0]), min(1.0, toxic_rows / sizes[1])
     share = F.when(F.col("toxic") == 1, F.lit(rates[1])).otherwise(F.lit(rates[0]))
     draw = F.pmod(F.xxhash64(F.lit(11), "id"), F.lit(4_000_000))
     drawn = known.where(F.floor(draw / 4) < share * 1_000_000).select("id", "toxic", (draw % 4).alias("quarter"))
-    sample = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(drawn), "id")  # bounded by the two numbers of rows
-    sample = sample.dropDuplicates(["text"])  # copies of one text are one witness
-    first = batched(sample.where("quarter > 0").select("toxic", "text"), _counts, "token string, toxic long, clean long")
+    own = picked(docs, id=id_col, text=text_col).select("id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    sample = own.join(F.broadcast(drawn), "id")  # bounded by the two numbers of rows
+    # copies of one text are one witness, whose label is that of the smallest id
+    one = sample.groupBy(F.sha2("text", 256).alias("mark")).agg(F.min(F.struct("id", "toxic", "quarter", "text")).alias("row"))
+    return materialise(one.select("mark", "row.toxic", "row.quarter", "row.text"), "labelled"), rates
+
+
+def token_weights(sample: DataFrame) -> dict[str, float]:
+    """Log-odds with a Dirichlet prior of the tokens that are far from zero in standard errors."""
+    first = batched(sample.select("toxic", "text"), _counts, "token string, toxic long, clean long")
     seen = first.groupBy("token").agg(F.sum("toxic").alias("t"), F.sum("clean").alias("c")).where("t + c >= 3")
     # tokens that can pass the threshold at all; the sample bounds their number
     n = seen.agg(F.sum("t"), F.sum("c")).first()
     if not n[0] or not n[1]:
-        return ToxicModel({})
+        return {}
     prior, strength = F.lit(PRIOR) * (F.col("t") + F.col("c")), PRIOR * (n[0] + n[1])
     odds = lambda y, total: F.log((F.col(y) + prior) / (total + strength - F.col(y) - prior))
     delta = odds("t", float(n[0])) - odds("c", float(n[1]))
     z = delta / F.sqrt(1 / (F.col("t") + prior) + 1 / (F.col("c") + prior))
-    weights = {r["token"]: r["d"] for r in seen.select("token", delta.alias("d"), z.alias("z")).where(F.abs("z") >= LEAST_Z).collect()}
+    return {r["token"]: r["d"] for r in seen.select("token", delta.alias("d"), z.alias("z")).where(F.abs("z") >= LEAST_Z).collect()}
+
+
+def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic_rows: int = TOXIC_ROWS, clean_rows: int = CLEAN_ROWS) -> ToxicModel:
+    """Model from at most about `toxic_rows` and `clean_rows` labelled rows, drawn by a hash of the id.
+
+    Weights are log-odds of the share of texts that have a token, with a Dirichlet prior in
+    proportion to the token's overall count; only those far from zero in standard errors are kept.
+    The data alone decide: of several labels of an id the largest counts, of equal texts the one with
+    the smallest id (then the smaller label), and a document whose id repeats teaches with each text.
+    Null labels and ids are left out; null texts are empty. Where a class is absent, or a table is
+    empty, the model has no weights and one base score. `docs` is read once. Texts are read whole.
+    """
+    sample, rates = labelled_sample(docs, labels, id_col, text_col, toxic_rows, clean_rows)
+    if sample is None:
+        return ToxicModel({})
+    weights = token_weights(sample.where("quarter > 0"))
+    if not weights:
+        return ToxicModel({})
     model = ToxicModel(weights)
-    calibrate = sample.where("quarter = 0").select("toxic", "text")
-    facts = "toxic int, words long, best double, total double, chance long"
+    calibrate = sample.where("quarter = 0").select("mark", "toxic", "text")
+    facts = "mark string, toxic int, words long, best double, total double, chance long"
     clean = batched(calibrate.where("toxic = 0"), _facts(model), facts).agg(F.sum("chance"), F.sum("words")).first()
     model.k = max(1e-4, ((clean[0] or 0) + 0.5) * math.exp(2.0) / max(clean[1] or 1, 1))
-    rows = batched(calibrate, _facts(model), facts).select("toxic", "best", "total").collect()
+    rows = batched(calibrate, _facts(model), facts).select("mark", "toxic", "best", "total").collect()
+    rows.sort(key=lambda r: r["mark"])  # one order of summing whatever the partitions
     y = np.array([r["toxic"] for r in rows], float)
     if 0 < y.sum() < len(y):
         x = np.array([(1.0, r["best"], math.sqrt(r["total"])) for r in rows])
@@ -190,9 +213,10 @@ def score_toxicity(docs: DataFrame, model: ToxicModel, id_col: str = "doc_id", t
     """Probability and significant passages (first:last word, end exclusive) of every row; one pass, no shuffle.
 
     Null and empty texts have no evidence and get the calibrated base score. Repeated rows and null
-    ids stay as they are; no other column is read.
+    ids stay as they are; an empty table gives no rows. A text is read whole: its words are a list
+    in the worker while it is scanned. No other column is read, whatever its name.
     """
-    return batched(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")), _scorer(model), "doc_id long, score double, passages string").withColumnRenamed("doc_id", id_col)
+    return batched(picked(docs, id=id_col, text=text_col).select(F.col("id").cast("long"), F.col("text").cast("string")), _scorer(model), "doc_id long, score double, passages string").withColumnRenamed("doc_id", id_col)
 
 
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
