@@ -3,10 +3,13 @@
 import hashlib
 import itertools
 import math
+import random
 import re
 import zlib
 from collections import Counter, defaultdict
+from fractions import Fraction
 
+import numpy as np
 import pytest
 import xxhash
 
@@ -168,6 +171,26 @@ def test_dense_posting_lists_in_blocks(spark, monkeypatch):
     assert set(found.values()) == {0} and len(found) == len(fps) - 2
 
 
+def test_the_tally_rejects_pairs_before_they_are_verified(monkeypatch):
+    fps = np.array([0, 0x0101010101 << 24, 0x01, 0xFF, 0x01010101], np.uint64)  # 0, 5, 1, 1 and 4 bytes from the first
+    seen, count = [], np.bitwise_count
+    monkeypatch.setattr(simhash.np, "bitwise_count", lambda x: seen.append(len(x)) or count(x))
+    assert simhash.tallied(fps.view(np.uint8).reshape(-1, 8), np.arange(5), 0).tolist() == [8, 3, 7, 7, 4]
+    assert sorted(simhash.forest(fps, np.zeros(5, int), 4)) == [(0, 2), (0, 4)]
+    assert seen[0] == 3
+
+
+def test_crowded_lists_part_by_a_fourth_byte(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "BLOCK", 4)
+    rng = random.Random(3)
+    near = [0xABCDEF << 40 | rng.getrandbits(40) for _ in range(40)]
+    fps = list(dict.fromkeys([*near, *[f ^ (1 << rng.randrange(40)) ^ (1 << rng.randrange(64)) for f in near]]))
+    nodes = spark.createDataFrame([(f - (f >> 63 << 64), i) for i, f in enumerate(fps)], "fp long, node long")
+    found = {tuple(sorted(r)) for r in simhash.links(nodes).collect()}
+    want = {(i, j) for i, j in itertools.combinations(range(len(fps)), 2) if (fps[i] ^ fps[j]).bit_count() <= 4}
+    assert found <= want and dict(simhash.components(simhash.links(nodes)).collect()) == dict(simhash.components(spark.createDataFrame(sorted(want), "a long, b long")).collect())
+
+
 def test_long_chains_join(spark):
     n = 300
     edges = spark.createDataFrame([(i, (i * 7 + 7) % (7 * n) // 7) for i in range(0)] + [(i, i + 1) for i in range(n)] + [(1000, 1002), (1002, 1001)], "a long, b long")
@@ -175,14 +198,20 @@ def test_long_chains_join(spark):
     assert all(got.get(i, 0) == 0 for i in range(n + 1)) and got[1001] == got[1002] == 1000
 
 
-@pytest.mark.parametrize("n", range(8, 21))
-def test_masks_find_a_fifth_of_the_words_substituted(n):
-    masks = [m for m in (*decontaminate.MASKS, *([decontaminate.SHORT_MASK] if n <= decontaminate.SHORT_TEXT else [])) if m[-1] < n]
-    for wrong in itertools.combinations(range(n), n // 5):
-        assert any(not set(wrong) & {s + o for o in m} for m in masks for s in range(n - m[-1]))
+@pytest.mark.parametrize(("window", "share"), [(20, 0.8), (12, 0.7), (9, 1.0), (40, 0.9)])
+def test_masks_find_every_substitution(window, share):
+    lengths = range(1, window + 3)
+    for n, masks in decontaminate.mask_plan(lengths, window, share).items():
+        wrong = next(k for k in range(n, -1, -1) if (n - k) >= Fraction(str(share)) * n)
+        if math.comb(n, wrong) > 20_000:
+            assert len(masks) == 1 and masks[0] == tuple(range(len(masks[0]))) and len(masks[0]) * (wrong + 1) <= n
+            continue
+        laid = [{s + o for o in m} for m in masks for s in range(n - m[-1])]
+        assert all(any(not m & set(places) for m in laid) for places in itertools.combinations(range(n), wrong))
 
 
-def brute_leaks(docs, tests, window=20, share=0.8):
+def brute_leaks(docs, tests, window=20, share=Fraction(4, 5)):
+    """Every shift of every test text over every document, with no seeds at all."""
     words = lambda t: re.findall(r"[^\W_]+", (t or "").lower())
     out = set()
     for d, t in docs:
@@ -190,21 +219,40 @@ def brute_leaks(docs, tests, window=20, share=0.8):
         known = set(dw)
         for i, x in tests:
             iw = words(x)
-            if len(iw) < 5:
-                continue
             w = min(window, len(iw))
-            if sum(x in known for x in iw) < w * share:
+            if not iw or sum(x in known for x in iw) < w * share:
                 continue
             for shift in range(-len(iw) + 1, len(dw)):
                 same = [0 <= shift + k < len(dw) and dw[shift + k] == iw[k] for k in range(len(iw))]
-                if len(iw) < 8 and not any(all(same[k : k + 5]) for k in range(len(iw) - 4)):
-                    continue
                 if max(sum(same[k : k + w]) for k in range(len(iw) - w + 1)) >= w * share:
                     out.add((d, i))
                     break
     return out
 
 
+@pytest.mark.parametrize(("window", "share"), [(20, 0.8), (6, 0.66)])
+def test_leaks_of_every_length(spark, window, share):
+    rng = random.Random(window)
+    vocabulary = [f"w{i}" for i in range(60)]
+    tests = [(n * 10 + j, " ".join(rng.choices(vocabulary, k=n))) for n in range(1, 23) for j in range(2)]
+    docs = []
+    for i, x in tests:
+        w = x.split()
+        for wrong in sorted({0, 1, len(w) // 5, len(w) // 5 + 1, len(w) // 3}):
+            copy = list(w)
+            for at in rng.sample(range(len(w)), min(wrong, len(w))):
+                copy[at] = f"x{rng.randrange(10**6)}"
+            docs.append((len(docs), " ".join([*rng.choices(["a", "b", "c"], k=rng.randrange(4)), *copy, *rng.choices(["a", "b", "c"], k=rng.randrange(4))])))
+    got = {(r.doc_id, r.item_id) for r in decontaminate.find_leaks(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(tests, "item_id long, text string"), window=window, similarity=share).collect()}
+    assert got == brute_leaks(docs, tests, window, Fraction(str(share)))
+
+
+def test_unusable_settings_are_refused(edge):
+    for settings in ({"window": 0}, {"similarity": 0}, {"similarity": 1.2}):
+        with pytest.raises(ValueError, match="window"):
+            decontaminate.find_leaks(edge, edge, test_id="doc_id", **settings)
+
+
 def test_leaks_with_substitutions(spark, edge, empty):
     test = "The quick brown fox jumps over the lazy dog while seven wizards quietly box up several dozen liquor jugs for tonight and tomorrow"
     w = test.split()
@@ -245,14 +293,47 @@ def test_secret_spans(spark, medium, edge, empty):
     assert secrets.find_secrets(empty).count() == 0
 
 
+def brute_entropy(text):
+    """Entropy spans by counting every window anew."""
+    out = []
+    for m in re.finditer(r"[A-Za-z0-9+/_=-]{20,}", text or ""):
+        c = m[0]
+        if any(p.fullmatch(c) for p in secrets.ALLOWED):
+            continue
+        least = secrets.HEX_BITS if re.fullmatch("[0-9a-fA-F]+", c) else secrets.MIXED_BITS if re.search("[0-9]", c) else secrets.LETTER_BITS
+        inside = set()
+        for i in range(len(c) - 19):
+            n = Counter(c[i : i + 20])
+            if sum(-v / 20 * math.log2(v / 20) for v in n.values()) > least + 1e-9:
+                inside |= set(range(m.start() + i, m.start() + i + 20))
+        out += [(k, k) for k in sorted(inside)]
+    runs = []
+    for k, _ in out:
+        if runs and runs[-1][1] == k:
+            runs[-1][1] = k + 1
+        else:
+            runs.append([k, k + 1])
+    return [tuple(r) for r in runs]
+
+
+def test_entropy_spans_of_whole_tables(spark, medium):
+    docs = spark.read.parquet(f"{medium}/documents.parquet")
+    want = {d: brute_entropy(t) for d, t in docs.select("doc_id", "text").collect()}
+    assert sum(map(len, want.values())) > 10
+    for r in secrets.op8_secrets(spark, medium).collect():
+        got = [tuple(map(int, s.split(":")[1:])) for s in r.spans.split(",") if s.startswith("entropy:")]
+        assert got == want[r.doc_id], r.doc_id
+
+
+def test_a_megabyte_of_text_is_scanned():
+    text = ("plain words and more " * 50_000) + "token=Zx9Qw8Er7Ty6Ui5Op4As3Df2Gh1"
+    found = secrets.scan(text)
+    assert [k for _, k, _ in found] == [0, 3] and found[0][2] == len(text)
+
+
 def test_entropy_windows_match_direct_counts():
     s = "aaaaZx9Qw8Er7Ty6Ui5Op4As3Df2Gh1aaaaaaaaaaaaaaaaaaaa"
-    inside = set()
-    for i in range(len(s) - 19):
-        n = Counter(s[i : i + 20])
-        if -sum(v / 20 * math.log2(v / 20) for v in n.values()) > secrets.MIXED_BITS:
-            inside |= set(range(i, i + 20))
-    assert {p for a, b in secrets.entropy_spans(s) for p in range(a, b)} == inside
+    assert secrets.entropy_spans(s) == brute_entropy(s)
 
 
 def test_language_held_out_accuracy(spark, medium, edge, empty):
