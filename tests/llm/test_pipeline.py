@@ -3,11 +3,36 @@
 from collections import Counter, defaultdict
 
 import corpus_pipeline
-from test_operators import EDGE, ascii_lower, brute_components, brute_leaks, brute_print
+from test_operators import EDGE, ascii_lower, brute_leaks
+from test_resemblance import brute_shingles
 
 from disclosure.llm import pack
 
 
+def brute_near(rows):
+    """One row of each component of texts that share 0.8 of their five-word shingles: the smallest id, nulls last."""
+    sets = [brute_shingles(t) for _, t in rows]
+    having = defaultdict(list)
+    for i, s in enumerate(sets):
+        for x in s or {()}:
+            having[x].append(i)
+    shared = Counter((a, b) for ids in having.values() for i, a in enumerate(ids) for b in ids[i + 1 :])
+    head = list(range(len(rows)))
+
+    def top(i):
+        while head[i] != i:
+            i = head[i]
+        return i
+
+    for (a, b), n in shared.items():
+        if not sets[a] and not sets[b] or 5 * n >= 4 * (len(sets[a]) + len(sets[b]) - n):
+            head[top(a)] = top(b)
+    best = {}
+    for i, r in enumerate(rows):
+        best[top(i)] = min(best.get(top(i), r), r, key=lambda x: (x[0] is None, x[0] or 0))
+    return list(best.values())
+
+
 def brute_stages(docs, tests):
     out = [[r for r in docs if any(c.isalpha() for c in r[1] or "")]]
     groups = defaultdict(list)
@@ -15,13 +40,7 @@ def brute_stages(docs, tests):
         groups[ascii_lower(r[1])].append(r)
     rank = lambda r: (r[0] is not None, r[0] or 0)
     out.append([max(g, key=rank) for g in groups.values()])
-    prints = {r: f"{brute_print(r[1]):016x}" for r in out[-1]}
-    comp = {(d, f): c for d, f, c in brute_components(out[-1])}
-    heads = {}
-    for r in out[-1]:
-        c = comp[(r[0], prints[r])]
-        heads[c] = min(heads.get(c, r), r, key=lambda x: (x[0] is None, x[0] or 0))
-    out.append(list(heads.values()))
+    out.append(brute_near(out[-1]))
     bad = {d for d, _ in brute_leaks(out[-1], tests)}
     out.append([r for r in out[-1] if r[0] not in bad])
     return out
@@ -53,6 +72,21 @@ def test_odd_rows(spark, small):
     check(spark, spark.createDataFrame([(*r, 1.0) for r in rows], "doc_id long, text string, lang string, source string, n_chars long, score double"), small, tests)
 
 
+CLASH = ["__id", "__mark", "__key", "key", "gone_id", "c0", "lang_pred", "score", "languages", "TEXT"]
+
+
+def test_clashing_names(spark, small):
+    tests = [tuple(r) for r in spark.read.parquet(f"{small}/benchmark.parquet").collect()]
+    rows = [(*r, *[f"{i}-{c}" for c in CLASH]) for i, r in enumerate([*EDGE, (20, tests[0][1], "en", "a", 1), (21, "some clean words", None, None, None)])]
+    schema = "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"{c} string" for c in CLASH)
+    docs = spark.createDataFrame(rows, schema)
+    check(spark, docs, small, tests)
+    kept = corpus_pipeline.materialise(docs.select(*[docs.columns[i] for i in range(14)]), "t")
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        kept = corpus_pipeline.materialise(stage(spark, kept, small), "t")
+        assert all(r in {tuple(x[:14]) for x in rows} for r in map(tuple, kept.collect()))
+
+
 def test_empty(spark, small):
     docs = spark.read.parquet(f"{small}/documents.parquet").limit(0)
     for _, stage in corpus_pipeline.STAGES:
