@@ -9,10 +9,10 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import batched, materialise, parts, released_shuffles, table
+from disclosure.llm.common import batched, join_groups, large_from, materialise, parts, picked, released_shuffles, table
 
 #: Bytes of a repeat.
 LENGTH = 50
@@ -24,8 +24,12 @@ PIECE = 1 << 20
 FLUSH = 24 << 20
 #: Bytes of text meant for a suffix bucket, with the bytes that neighbouring buckets share (about 3.5 a start).
 BUCKET_BYTES, SHARED = 3 << 20, 3.5
-#: Rows of distinct texts up to which their keys (16 bytes) are broadcast; beyond, they are joined by a shuffle.
-BROADCAST_ROWS = 1_000_000
+#: Seeds are counted in 2 ** bits slots of their hash, one for about SLOT_BYTES bytes of text, between the two bounds.
+SLOT_BYTES, LEAST_BITS, MOST_BITS = 1 << 14, 12, 20
+#: Starts of one bucket that are hashed and sorted at once; larger buckets are gone through in as many rounds.
+STARTS = 32 << 20
+#: Ids that stand for several different texts, up to this many, are broadcast; more are joined by a shuffle.
+BROADCAST_IDS = 1_000_000
 _MIX = [np.uint64(k) for k in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63, 0xFF51AFD7ED558CCD, 0xC4CEB9FE1A85EC53)]
 _BLOCKS = pa.schema([("bucket", pa.int64()), ("known", pa.bool_()), ("packed", pa.binary())])
 _SPANS = pa.schema([("doc", pa.int64()), ("tag", pa.int64()), ("start", pa.int64()), ("stop", pa.int64())])
@@ -60,10 +64,22 @@ def _mixed(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def least_hashes(raw: np.ndarray) -> np.ndarray:
-    """For each start of LENGTH bytes, the least hash among the seeds inside them."""
+def seed_hashes(raw: np.ndarray) -> np.ndarray:
+    """A hash of the SEED_BYTES bytes at each place."""
     w, n = _words(raw), len(raw)
-    h = _mixed(w[: n - SEED_BYTES + 1] * _MIX[0] + w[SEED_BYTES - 8 : n - 7] * _MIX[1])
+    return _mixed(w[: n - SEED_BYTES + 1] * _MIX[0] + w[SEED_BYTES - 8 : n - 7] * _MIX[1])
+
+
+def least_hashes(raw: np.ndarray, hot: np.ndarray | None = None) -> np.ndarray:
+    """For each start of LENGTH bytes, the least hash among the seeds inside them.
+
+    Seeds of `hot` slots rank after all others, so they name a window only where it has no other.
+    """
+    n, h = len(raw), seed_hashes(raw)
+    if hot is not None:
+        late = hot[h >> np.uint64(65 - len(hot).bit_length())]
+        h >>= np.uint64(1)
+        h |= late.astype(np.uint64) << np.uint64(63)
     width, span = 1, LENGTH - SEED_BYTES + 1
     while 2 * width <= span:
         h = np.minimum(h[:-width], h[width:])
@@ -71,6 +87,39 @@ def least_hashes(raw: np.ndarray) -> np.ndarray:
     return np.minimum(h[: n - LENGTH + 1], h[span - width : span - width + n - LENGTH + 1])
 
 
+def _slot_counter(bits: int):
+    """How often seeds of each slot occur, summed over a task."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(1 << bits, np.int64)
+        for batch in batches:
+            for text in batch.column(0):
+                raw = np.frombuffer(text.as_buffer(), np.uint8)
+                for at in range(0, len(raw) - SEED_BYTES + 1, PIECE):
+                    part = raw[at : at + PIECE + SEED_BYTES - 1]
+                    total += np.bincount((seed_hashes(part) >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits)
+        slots = np.flatnonzero(total)
+        yield pa.record_batch([pa.array(slots, pa.int32()), pa.array(total[slots], pa.int64())], names=["slot", "n"])
+
+    return count
+
+
+def hot_slots(texts: DataFrame, total: int) -> np.ndarray | None:
+    """Slots whose seeds occur so often that one of them could name more windows than a bucket is meant for.
+
+    Counted over all texts; the driver sees at most half of the slots, whose number is bounded.
+    """
+    bits = min(MOST_BITS, max(LEAST_BITS, (total // SLOT_BYTES).bit_length()))
+    limit = max(BUCKET_BYTES // (2 * LENGTH - SEED_BYTES), 2 * total >> bits)
+    counted = batched(texts, _slot_counter(bits), "slot int, n long").groupBy("slot").agg(F.sum("n").alias("n"))
+    found = [r["slot"] for r in counted.where(F.col("n") > limit).collect()]
+    if not found:
+        return None
+    out = np.zeros(1 << bits, bool)
+    out[found] = True
+    return out
+
+
 def window_hashes(raw: np.ndarray) -> np.ndarray:
     """A hash of the LENGTH bytes at each start."""
     w, n = _words(raw), len(raw) - LENGTH + 1
@@ -81,7 +130,7 @@ def window_hashes(raw: np.ndarray) -> np.ndarray:
     return _mixed(h)
 
 
-def _cutter(n_buckets: int):
+def _cutter(n_buckets: int, hot: np.ndarray | None = None):
     """Cut texts into stretches of neighbouring starts with one bucket, and pack them bucket by bucket."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -139,7 +188,7 @@ def _cutter(n_buckets: int):
                 raw = np.frombuffer(text, np.uint8)
                 sizes = np.array([len(g) for g in group])
                 begin = np.cumsum(sizes) - sizes
-                least = least_hashes(raw)
+                least = least_hashes(raw, hot)
                 new = np.ones(len(least), bool)
                 new[1:] = least[1:] != least[:-1]
                 new[begin] = True
@@ -212,7 +261,8 @@ def earlier_windows(texts: list[bytes], sizes: np.ndarray, least: np.ndarray) ->
     """Runs (text, first byte, stop) of windows that stand in a text with a smaller document.
 
     Only suffixes whose window hash occurs in several texts are sorted; that they are equal is
-    decided by the suffix order, not by the hash.
+    decided by the suffix order, not by the hash. Beyond STARTS bytes the hashes are dealt into
+    classes, and one class is sorted at a time.
     """
     none = (np.zeros(0, np.int64),) * 3
     raw = np.frombuffer(b"".join(texts) + bytes(LENGTH + PERIOD + 8), np.uint8)
@@ -220,33 +270,48 @@ def earlier_windows(texts: list[bytes], sizes: np.ndarray, least: np.ndarray) ->
     n = int(sizes.sum())
     if n < LENGTH:
         return none
-    hashes = window_hashes(raw[: n + LENGTH - 1])[:n]
-    windows = sizes - LENGTH + 1
-    edge = np.zeros(n + 1, np.int64)
-    np.add.at(edge, begin, 1)
-    np.add.at(edge, begin + windows, -1)
-    valid = np.cumsum(edge[:n]) > 0
-    ordered = np.sort(hashes[valid])
+    rounds = -(-n // STARTS)
+    met = [_earlier_of_class(raw, begin, sizes, least, n, k, rounds) for k in range(rounds)]
+    places = np.sort(np.concatenate(met))
+    if not len(places):
+        return none
+    owner = np.searchsorted(begin, places, "right") - 1
+    cut = np.flatnonzero((owner[1:] != owner[:-1]) | (places[1:] > places[:-1] + LENGTH)) + 1
+    a, b = np.append(0, cut), np.append(cut, len(places)) - 1
+    return owner[a], places[a] - begin[owner[a]], places[b] - begin[owner[b]] + LENGTH
+
+
+def _earlier_of_class(raw: np.ndarray, begin: np.ndarray, sizes: np.ndarray, least: np.ndarray, n: int, part: int, rounds: int) -> np.ndarray:
+    """Places of the windows of one class of hashes that stand in a text with a smaller document."""
+    kept, at_places = [], []
+    for at in range(0, n, STARTS):
+        stop = min(n, at + STARTS)
+        some = window_hashes(raw[at : stop + LENGTH - 1])[: stop - at]
+        lo, hi = np.searchsorted(begin + sizes, at, "right"), np.searchsorted(begin, stop, "left")
+        edge = np.zeros(stop - at + 1, np.int64)
+        np.add.at(edge, np.clip(begin[lo:hi] - at, 0, stop - at), 1)
+        np.add.at(edge, np.clip(begin[lo:hi] + sizes[lo:hi] - LENGTH + 1 - at, 0, stop - at), -1)
+        valid = np.cumsum(edge[:-1]) > 0
+        if rounds > 1:
+            valid &= (some >> np.uint64(32)) % np.uint64(rounds) == part
+        inside = np.flatnonzero(valid)
+        kept.append(some[inside])
+        at_places.append(inside + at)
+    hashes, places = np.concatenate(kept), np.concatenate(at_places)
+    ordered = np.sort(hashes)
     twice = np.unique(ordered[1:][ordered[1:] == ordered[:-1]])
     if not len(twice):
-        return none
+        return places[:0]
     # most windows are ruled out by the low bits of the repeated hashes, before these are searched
     low = np.uint64((1 << 22) - 1)
     listed = np.zeros(1 << 22, bool)
     listed[twice & low] = True
-    places = np.flatnonzero(valid & listed[hashes & low])
-    near = np.searchsorted(twice, hashes[places])
+    likely = np.flatnonzero(listed[hashes & low])
+    near = np.searchsorted(twice, hashes[likely])
     near[near == len(twice)] = 0
-    places = places[twice[near] == hashes[places]]
+    places = places[likely[twice[near] == hashes[likely]]]
     owner = np.searchsorted(begin, places, "right") - 1
-    lowest = least_of_equal(raw, places, least[owner])
-    hit = lowest < least[owner]
-    places, owner = places[hit], owner[hit]
-    if not len(places):
-        return none
-    cut = np.flatnonzero((owner[1:] != owner[:-1]) | (places[1:] > places[:-1] + LENGTH)) + 1
-    a, b = np.append(0, cut), np.append(cut, len(places)) - 1
-    return owner[a], places[a] - begin[owner[a]], places[b] - begin[owner[b]] + LENGTH
+    return places[least_of_equal(raw, places, least[owner]) < least[owner]]
 
 
 def _sort_suffixes(raw: np.ndarray, places: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
@@ -363,45 +428,59 @@ def _remover(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """What is left of every document without the bytes covered by a LENGTH-byte string of an earlier one.
 
-    Copies of a whole text are told apart by SHA-256 first; only the copy with the smallest id goes
-    on. Starts are dealt to suffix buckets by the least seed hash of their window, so equal windows
-    share a bucket and neighbouring starts mostly do. Workers keep one of the equal stretches that
-    they meet together, the earliest document's; a bucket is sorted by one task in memory that the
-    bucket's distinct text bounds. Null text counts as empty; a null id ranks after every other
-    id, and removes nothing from other rows with null ids; rows that repeat an id remove nothing
-    from each other; an empty table gives an empty result; other columns are not read. Texts are
-    below 4 GiB.
+    Of a text with many copies, told by SHA-256, only the copy with the smallest id goes on. Starts
+    are dealt to suffix buckets by the least seed hash of their window, so equal windows share a
+    bucket and neighbouring starts mostly do; seeds that occur too often for a bucket rank last, so
+    they name only windows made of such seeds, which are few. Workers keep one of the equal
+    stretches that they meet together, the earliest document's; a bucket is sorted by one task in
+    memory that the bucket's distinct text and STARTS bound. Null text counts as empty; a null id
+    ranks after every other id, and removes nothing from other rows with null ids; rows that repeat
+    an id remove nothing from each other; an empty table gives an empty result; other columns are
+    not read, whatever their names. Texts are below 4 GiB, and cut into pieces.
     """
     spark = docs.sparkSession
     top = (1 << 63) - 1
-    text = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
-    # a row is known by its id and a hash of its text, since ids may repeat
-    base = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(top)).alias("doc"), text.alias("text")).withColumn("sha", F.sha2("text", 256)).withColumn("tag", F.xxhash64("sha"))
-    slim = materialise(base.select("doc", "tag", "sha", F.octet_length("text").cast("long").alias("n_bytes")), "texts")
-    first = slim.groupBy("sha").agg(F.min("doc").alias("first"), F.first("tag").alias("tag"), F.max("n_bytes").alias("n"))
-    rows, total = first.agg(F.count("*"), F.coalesce(F.sum("n"), F.lit(0))).first()
-    # `nth` tells texts with the same id apart in little space: it is nearly always 0
-    nth = (F.row_number().over(Window.partitionBy("doc").orderBy("tag")) - 1).cast("long").alias("nth")
-    heads = materialise(first.where(F.col("n") >= LENGTH).select(F.col("first").alias("doc"), "tag").select("doc", "tag", nth), "heads")
+    own = picked(docs, doc=id_col, text=text_col)
+    base = own.select(F.coalesce(F.col("doc").cast("long"), F.lit(top)).alias("doc"), F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("text"))
+    base = base.withColumn("sha", F.sha2("text", 256))
+    slim = materialise(base.select("doc", "sha", F.octet_length("text").cast("long").alias("n_bytes")), "texts")
+    rows, total = slim.agg(F.count("*"), F.coalesce(F.sum("n_bytes"), F.lit(0))).first()
+    texts = materialise(slim.groupBy("sha").agg(F.min("doc").alias("first"), F.count("*").alias("copies")), "distinct-texts")
+    # an id that stands for several texts needs their hash to tell them apart; there is seldom any
+    tag = F.xxhash64("sha")
+    several = slim.groupBy("doc").agg(F.min(tag).alias("a"), F.max(tag).alias("b")).where("a <> b").select("doc")
+    several = materialise(several, "shared-ids")
+    shared = several.count()
+
+    def keyed(df: DataFrame) -> DataFrame:
+        if not shared:
+            return df.withColumn("nth", F.lit(0).cast("long"))
+        found = (F.broadcast(several) if shared <= BROADCAST_IDS else several).withColumn("many", F.lit(True))
+        return df.join(found, "doc", "left").withColumn("nth", F.when(F.col("many"), tag).otherwise(F.lit(0))).drop("many")
+
+    long = base.where(F.octet_length("text") >= LENGTH)
+    hot = hot_slots(long.select("text"), total)
     n_buckets = max(parts(spark), int(total * SHARED) // BUCKET_BYTES + 1)
-
-    some = base.where(F.octet_length("text") >= LENGTH).join(F.broadcast(heads) if rows <= BROADCAST_ROWS else heads, ["doc", "tag"])
-    cut = batched(some.select("doc", "nth", "text"), _cutter(n_buckets), "bucket long, known boolean, packed binary")
+    common = F.broadcast(texts.where(F.col("copies") >= large_from(rows)).select("sha", "first"))
+    some = keyed(long.join(common, "sha", "left").where("first is null or first = doc"))
+    cut = batched(some.select("doc", "nth", "text"), _cutter(n_buckets, hot), "bucket long, known boolean, packed binary")
     dealt = cut.repartition(parts(spark), "bucket").sortWithinPartitions("bucket")
     spans = batched(dealt, _sorter, "doc long, nth long, start long, stop long")
     packed = F.shiftleft("start", 32).bitwiseOR(F.col("stop"))
     with released_shuffles(spark):
         removed = materialise(spans.select("doc", "nth", packed.alias("span")).groupBy("doc", "nth").agg(F.collect_set("span").alias("spans")), "spans")
-    removed = removed.join(heads, ["doc", "nth"]).select("doc", "tag", "spans")
 
     whole = (F.col("doc") > F.col("first")) & (F.col("n_bytes") >= LENGTH)
-    rest = slim.join(first.select("sha", "first"), "sha").join(removed.select("doc", "tag", F.lit(True).alias("cut")), ["doc", "tag"], "left").withColumn("whole", whole).where("whole or cut is null")
+    state = join_groups(keyed(slim), texts, "sha", "copies", rows).select("doc", "nth", "sha", "n_bytes", whole.alias("whole"))
+    state = materialise(state, "state")
+    gone, rest = state.where("whole"), state.where("not whole").join(removed.select("doc", "nth"), ["doc", "nth"], "left_anti")
     none = hashlib.sha256(b"").hexdigest()
-    untouched = rest.select(
-        "doc", "n_bytes", F.when(F.col("whole"), F.col("n_bytes")).otherwise(F.lit(0)).alias("n_removed"),
-        F.col("whole").cast("long").alias("n_spans"), F.when(F.col("whole"), F.lit(none)).otherwise(F.col("sha")).alias("kept_sha256"),
-    )
-    touched = batched(base.select("doc", "tag", "text").join(removed, ["doc", "tag"]).select("doc", "text", "spans"), _remover, "doc long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    zero, one = F.lit(0).cast("long"), F.lit(1).cast("long")
+    untouched = gone.select("doc", "n_bytes", F.col("n_bytes").alias("n_removed"), one.alias("n_spans"), F.lit(none).alias("kept_sha256"))
+    untouched = untouched.unionByName(rest.select("doc", "n_bytes", zero.alias("n_removed"), zero.alias("n_spans"), F.col("sha").alias("kept_sha256")))
+    partly = removed.join(gone.select("doc", "nth").distinct(), ["doc", "nth"], "left_anti")
+    touched = keyed(base).select("doc", "nth", "text").join(partly, ["doc", "nth"]).select("doc", "text", "spans")
+    touched = batched(touched, _remover, "doc long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
     return untouched.unionByName(touched).select(F.when(F.col("doc") < top, F.col("doc")).alias(id_col), "n_bytes", "n_removed", "n_spans", "kept_sha256")
 
 

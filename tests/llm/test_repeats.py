@@ -42,7 +42,7 @@ def made(seed, n=60):
 @pytest.mark.parametrize("seed", range(3))
 def test_made_rows(spark, seed, monkeypatch):
     monkeypatch.setattr(repeats, "BUCKET_BYTES", 1 << (10 + 4 * seed))
-    monkeypatch.setattr(repeats, "BROADCAST_ROWS", 10**6 if seed else 0)
+    monkeypatch.setattr(repeats, "BROADCAST_IDS", 10**6 if seed else 0)
     rows = made(seed)
     df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("doc", repeats.F.lit(1)).repartition(3)
     assert sorted((tuple(r) for r in repeats.remove_repeats(df).collect()), key=str) == brute(rows)
@@ -87,3 +87,52 @@ def test_shared_prefixes():
     assert cut == sorted(cut)
     for (x, y), n in zip(zip(cut, cut[1:]), shared[1:], strict=False):
         assert n == next((i for i in range(50) if x[i] != y[i]), 50)
+
+
+def dealt(texts, n_buckets, hot):
+    """Bytes of distinct stretches by bucket."""
+    import pyarrow as pa
+
+    batch = pa.record_batch([pa.array(range(len(texts))), pa.array([0] * len(texts)), pa.array(texts, pa.binary())], names=["doc", "tag", "text"])
+    held = {}
+    for out in repeats._cutter(n_buckets, hot)([batch]):
+        for bucket, known, packed in zip(*(out.column(i).to_pylist() for i in range(3)), strict=True):
+            if not known:
+                held.setdefault(bucket, repeats.SuffixBlock()).add(packed)
+    return {b: sum(map(len, block.known)) for b, block in held.items()}
+
+
+def test_a_seed_that_most_texts_share_makes_no_heavy_bucket(spark, monkeypatch):
+    monkeypatch.setattr(repeats, "BUCKET_BYTES", 1 << 16)
+    rng = random.Random(8)
+    texts = []
+    for _ in range(4000):
+        raw = bytearray(rng.randbytes(240))
+        raw[100:124] = b"the very common passage "
+        texts.append(bytes(raw))
+    hot = repeats.hot_slots(spark.createDataFrame([(t,) for t in texts], "text binary"), sum(map(len, texts)))
+    assert hot.sum() >= 13
+    plain, split = dealt(texts, 200, None), dealt(texts, 200, hot)
+    assert max(plain.values()) > 20 * np.median(list(plain.values()))
+    assert max(split.values()) < 3 * np.median(list(split.values()))
+
+
+def test_classes_of_a_large_bucket(monkeypatch):
+    rng = random.Random(4)
+    words = [f"w{i}" for i in range(30)]
+    texts = list(dict.fromkeys(" ".join(rng.choices(words, k=40)).encode() for _ in range(60)))
+    texts += [t[20:90] + b"!" for t in texts[:30]]
+    sizes, least = np.array([len(t) for t in texts]), np.array([rng.randrange(50) for _ in texts])
+    want = [a.tolist() for a in repeats.earlier_windows(texts, sizes, least)]
+    assert len(want[0]) >= 30
+    monkeypatch.setattr(repeats, "STARTS", 700)
+    assert [a.tolist() for a in repeats.earlier_windows(texts, sizes, least)] == want
+
+
+def test_copies_below_and_above_the_bound(spark, monkeypatch):
+    rows = made(7)
+    rows += [(1000 + i, rows[3][1]) for i in range(30)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for groups in (1, 10**9):
+        monkeypatch.setattr(repeats, "large_from", lambda n, groups=groups: n // groups + 2)
+        assert sorted((tuple(r) for r in repeats.remove_repeats(df).collect()), key=str) == brute(rows)
