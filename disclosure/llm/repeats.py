@@ -26,6 +26,8 @@ FLUSH = 24 << 20
 BUCKET_BYTES, SHARED = 3 << 20, 3.5
 #: Seeds are counted in 2 ** bits slots of their hash, one for about SLOT_BYTES bytes of text, between the two bounds.
 SLOT_BYTES, LEAST_BITS, MOST_BITS = 1 << 14, 12, 20
+#: Runs of slots that travel as one row.
+CHUNKS = 64
 #: Starts of one bucket that are hashed and sorted at once; larger buckets are gone through in as many rounds.
 STARTS = 32 << 20
 #: Ids that stand for several different texts, up to this many, are broadcast; more are joined by a shuffle.
@@ -73,13 +75,14 @@ def seed_hashes(raw: np.ndarray) -> np.ndarray:
 def least_hashes(raw: np.ndarray, hot: np.ndarray | None = None) -> np.ndarray:
     """For each start of LENGTH bytes, the least hash among the seeds inside them.
 
-    Seeds of `hot` slots rank after all others, so they name a window only where it has no other.
+    Seeds of `hot` slots (the highest bit set) rank after all others, so they name a window only
+    where it has no other.
     """
     n, h = len(raw), seed_hashes(raw)
     if hot is not None:
-        late = hot[h >> np.uint64(65 - len(hot).bit_length())]
+        late = hot.take((h >> np.uint64(65 - len(hot).bit_length())).view(np.int64))
         h >>= np.uint64(1)
-        h |= late.astype(np.uint64) << np.uint64(63)
+        h |= late
     width, span = 1, LENGTH - SEED_BYTES + 1
     while 2 * width <= span:
         h = np.minimum(h[:-width], h[width:])
@@ -88,7 +91,7 @@ def least_hashes(raw: np.ndarray, hot: np.ndarray | None = None) -> np.ndarray:
 
 
 def _slot_counter(bits: int):
-    """How often seeds of each slot occur, summed over a task."""
+    """How often seeds of each slot occur in a task, in CHUNKS packed runs of slots."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(1 << bits, np.int64)
@@ -97,26 +100,48 @@ def _slot_counter(bits: int):
                 raw = np.frombuffer(text.as_buffer(), np.uint8)
                 for at in range(0, len(raw) - SEED_BYTES + 1, PIECE):
                     part = raw[at : at + PIECE + SEED_BYTES - 1]
-                    total += np.bincount((seed_hashes(part) >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits)
-        slots = np.flatnonzero(total)
-        yield pa.record_batch([pa.array(slots, pa.int32()), pa.array(total[slots], pa.int64())], names=["slot", "n"])
+                    total += np.bincount((seed_hashes(part) >> np.uint64(64 - bits)).view(np.int64), minlength=1 << bits)
+        press = zstandard.ZstdCompressor()
+        yield pa.record_batch([pa.array(range(CHUNKS), pa.int32()), pa.array([press.compress(c.tobytes()) for c in total.reshape(CHUNKS, -1)], pa.binary())], names=["chunk", "counts"])
 
     return count
 
 
+def _slot_adder(limit: int):
+    """Slots whose counts, added over all tasks, pass the limit; rows come sorted by chunk."""
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        unpack, now, total = zstandard.ZstdDecompressor(), None, None
+
+        def found():
+            return pa.record_batch([pa.array(np.flatnonzero(total > limit) + now * len(total), pa.int32())], names=["slot"])
+
+        for batch in batches:
+            for chunk, packed in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                counts = np.frombuffer(unpack.decompress(packed.as_buffer()), np.int64)
+                if chunk != now and now is not None:
+                    yield found()
+                now, total = chunk, counts + total if chunk == now else counts
+        if now is not None:
+            yield found()
+
+    return add
+
+
 def hot_slots(texts: DataFrame, total: int) -> np.ndarray | None:
     """Slots whose seeds occur so often that one of them could name more windows than a bucket is meant for.
 
     Counted over all texts; the driver sees at most half of the slots, whose number is bounded.
+    The result has the highest bit set for these slots.
     """
     bits = min(MOST_BITS, max(LEAST_BITS, (total // SLOT_BYTES).bit_length()))
     limit = max(BUCKET_BYTES // (2 * LENGTH - SEED_BYTES), 2 * total >> bits)
-    counted = batched(texts, _slot_counter(bits), "slot int, n long").groupBy("slot").agg(F.sum("n").alias("n"))
-    found = [r["slot"] for r in counted.where(F.col("n") > limit).collect()]
+    counted = batched(texts, _slot_counter(bits), "chunk int, counts binary").repartition("chunk").sortWithinPartitions("chunk")
+    found = [r["slot"] for r in batched(counted, _slot_adder(limit), "slot int").collect()]
     if not found:
         return None
-    out = np.zeros(1 << bits, bool)
-    out[found] = True
+    out = np.zeros(1 << bits, np.uint64)
+    out[found] = np.uint64(1 << 63)
     return out
 
 

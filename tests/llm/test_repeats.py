@@ -111,7 +111,7 @@ def test_a_seed_that_most_texts_share_makes_no_heavy_bucket(spark, monkeypatch):
         raw[100:124] = b"the very common passage "
         texts.append(bytes(raw))
     hot = repeats.hot_slots(spark.createDataFrame([(t,) for t in texts], "text binary"), sum(map(len, texts)))
-    assert hot.sum() >= 13
+    assert (hot > 0).sum() >= 13
     plain, split = dealt(texts, 200, None), dealt(texts, 200, hot)
     assert max(plain.values()) > 20 * np.median(list(plain.values()))
     assert max(split.values()) < 3 * np.median(list(split.values()))
