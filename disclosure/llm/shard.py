@@ -7,7 +7,7 @@ from bisect import bisect_right
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import materialise, table
+from disclosure.llm.common import materialise, picked, table
 
 KEY_BITS = 62
 #: Probes of the first round; later rounds split only the cells that hold a splitter.
@@ -20,27 +20,29 @@ MOST_PROBES = 65_536
 LARGE = 50
 
 
-def histogram_shards(docs: DataFrame, n_shards: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def histogram_shards(docs: DataFrame, n_shards: int = 16, id_col: str = "doc_id", text_col: str = "text", tolerance: float = 0.0) -> DataFrame:
     """Put every row into one of `n_shards` shards of nearly equal bytes.
 
     The order is that of a 62-bit hash of id and row, so copies of one text or id spread out and no
     key is heavy. Each round sums bytes and rows below candidate boundaries, in one aggregate over
-    all partitions; only cells with a wanted splitter inside are probed more finely, until such a
-    cell holds one row. Rows over LARGE of a shard are split first; the splitters of the others are
+    all partitions; only cells with a wanted splitter inside are probed more finely, until a boundary
+    lies within `tolerance` (a share of a shard's bytes) of each, or the cell holds one row. Rows over LARGE of a shard are split first; the splitters of the others are
     then placed so as to even out what the large ones left, so a shard is off by a small row at
     most while the small rows suffice. Rows are exchanged once, by cell, and numbered in each cell;
     the counts below a cell give the shard-wide slot. What the driver sees is bounded by the number
     of probes. Null text counts no bytes (size 1, checksum of the empty text); null ids and
-    repeated rows are ordinary rows; an empty table gives an empty result.
+    repeated rows are ordinary rows; an empty table gives an empty result. Long texts count whole;
+    columns other than the two are not read, whatever their names.
     """
-    text = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
-    slim = docs.select(
-        F.col(id_col).alias("id"),
+    text = F.coalesce(F.col("text"), F.lit("")).cast("binary")
+    slim = picked(docs, id=id_col, text=text_col).select(
+        F.col("id"),
         (F.octet_length(text) + 1).cast("long").alias("size"),
         F.crc32(text).alias("crc"),
     ).withColumn("key", F.shiftrightunsigned(F.xxhash64("id", F.monotonically_increasing_id()), 64 - KEY_BITS))
     slim = materialise(slim, "shard-keys")
     total = slim.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
+    slack = int(total / n_shards * tolerance)
     large = F.col("size") > max(1, total // (n_shards * LARGE))
     rows = {r["c"]: (r["b"], r["n"]) for r in slim.groupBy(large.alias("c")).agg(F.sum("size").alias("b"), F.count("*").alias("n")).collect()}
 
@@ -55,12 +57,9 @@ def histogram_shards(docs: DataFrame, n_shards: int = 16, id_col: str = "doc_id"
             for s in range(1, n_shards):
                 want = total * s // n_shards - sum(bytes_[:s])
                 targets.append(min(held, max(want, targets[-1] if targets else 0)))
-        own, cells = _probe(slim.where(large == kind), count, targets)
+        own, cells = _probe(slim.where(large == kind), count, targets, slack)
         cell = F.when(large == kind, own).otherwise(cell)
-        starts, edges = sorted(cells), [0]
-        for s in starts:
-            edges.append(edges[-1] + cells[s][0])
-        cuts = [_nearest(edges, t) for t in targets]  # a shard begins at cell number cuts[k]
+        starts, cuts = splitters(cells, targets)
         placed = list(base), list(bytes_)
         for i, s in enumerate(starts):
             shard = bisect_right(cuts, i)
@@ -77,7 +76,15 @@ def histogram_shards(docs: DataFrame, n_shards: int = 16, id_col: str = "doc_id"
     )
 
 
-def _probe(slim: DataFrame, rows: int, targets: list[int]) -> tuple[Column, dict[int, tuple[int, int]]]:
+def splitters(cells: dict[int, tuple[int, int]], targets: list[int]) -> tuple[list[int], list[int]]:
+    """Cells in order, and the number of the cell with which each further shard begins: the edge nearest to its target."""
+    starts, edges = sorted(cells), [0]
+    for s in starts:
+        edges.append(edges[-1] + cells[s][0])
+    return starts, [_nearest(edges, t) for t in targets]
+
+
+def _probe(slim: DataFrame, rows: int, targets: list[int], slack: int = 0) -> tuple[Column, dict[int, tuple[int, int]]]:
     """The probe cell of each row, and bytes and rows of every cell, refined around the wanted positions."""
     first = FIRST_PROBES
     while first < min(MOST_PROBES, rows // ROWS_PER_CELL):
@@ -86,7 +93,7 @@ def _probe(slim: DataFrame, rows: int, targets: list[int]) -> tuple[Column, dict
     cell = _start(width)
     read = lambda df, c: {r["s"]: (r["b"], r["n"]) for r in df.groupBy(c.alias("s")).agg(F.sum("size").alias("b"), F.count("*").alias("n")).collect()}
     cells = read(slim, cell) if rows else {}
-    while width > 1 and (wide := sorted(s for s in _holding(cells, targets) if cells[s][1] > 1)):
+    while width > 1 and (wide := sorted(s for s in _holding(cells, targets, slack) if cells[s][1] > 1)):
         width = max(1, width // FANOUT)
         inside, finer = cell.isin(wide), _start(width)
         seen = read(slim.where(inside), finer)
@@ -102,15 +109,15 @@ def _start(width: int):
     return F.expr(f"key - pmod(key, {width}L)")
 
 
-def _holding(cells: dict[int, tuple[int, int]], targets: list[int]) -> set[int]:
-    """Cells that have a wanted byte position strictly inside."""
+def _holding(cells: dict[int, tuple[int, int]], targets: list[int], slack: int = 0) -> set[int]:
+    """Cells that have a wanted byte position inside, farther than `slack` from both ends."""
     out, at, below = set(), 0, 0
     for s in sorted(cells):
         end = below + cells[s][0]
-        while at < len(targets) and targets[at] <= below:
+        while at < len(targets) and targets[at] < end:
+            if min(targets[at] - below, end - targets[at]) > slack:
+                out.add(s)
             at += 1
-        if at < len(targets) and targets[at] < end:
-            out.add(s)
         below = end
     return out
 
