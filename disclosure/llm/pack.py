@@ -12,7 +12,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import batched, materialise, table
+from disclosure.llm.common import batched, materialise, picked, table
 
 CAPACITY = 2048
 END_ID = 1
@@ -114,10 +114,11 @@ def harmonic_pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     sequence. The last, unfilled sequence of each class - fewer than k pieces, a number that does
     not depend on the data - is merged first-fit with those of the other classes. Null or empty
     text has the end id alone. Rows that repeat and null ids are packed like others; an empty
-    table gives no pieces; no other column is read.
+    table gives no pieces; no other column is read, whatever its name. A text's ids are held by the
+    worker at once (4 bytes each) while it is cut.
     """
     spark = docs.sparkSession
-    pieces = batched(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")), _cutter(tokenizer, ranks, capacity, end_id, fill), _PIECES_SQL)
+    pieces = batched(picked(docs, id=id_col, text=text_col).select(F.col("id").cast("long"), F.col("text").cast("string")), _cutter(tokenizer, ranks, capacity, end_id, fill), _PIECES_SQL)
     pieces = materialise(pieces, "pieces")
     counts = pieces.groupBy("part", "k").agg(F.count("*").alias("n"))
     earlier = Window.partitionBy("k").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)

@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import batched, table
+from disclosure.llm.common import batched, picked, table
 
 #: Base kinds, patterns and least lengths.
 KINDS = ("assign", "access", "hex", "entropy")
@@ -103,9 +103,10 @@ def find_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     Base kinds are the three fixed patterns; `entropy` spans come from windows of candidate strings
     whose Shannon entropy passes the threshold of their character class, unless the candidate is on
     the allow-list; they may overlap base spans. Null or empty text has none. Repeated rows and null
-    ids stay as they are; no other column is read.
+    ids stay as they are; an empty table gives no rows; long texts are scanned whole, with memory
+    for the text and its spans; no other column is read, whatever its name.
     """
-    out = batched(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")), _scan, "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string, n_entropy long")
+    out = batched(picked(docs, id=id_col, text=text_col).select(F.col("id").cast("long"), F.col("text").cast("string")), _scan, "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string, n_entropy long")
     return out.withColumnRenamed("doc_id", id_col)
 
 
