@@ -16,6 +16,10 @@ from disclosure.model import PolicyError, Principal, ProtectedTable, Verdict
 from disclosure.rewrite_case import Resolved, resolve
 
 
+#: Rows up to which keys are compared by OR, which plans as nested loops.
+NESTED_ROWS = 200_000
+
+
 @dataclass
 class Branch:
     """The columns of one category; `visible` None: unconditional."""
@@ -56,11 +60,12 @@ def _setup(table, principal, store, spark, policy_id, wanted, projected):
     return policy_id, got, names, used
 
 
-def protect_table(table: ProtectedTable, principal: Principal, *, store: MetadataStore, spark: SparkSession | None = None, policy_id: str | None = None, projected: Iterable[str] | None = None) -> DataFrame:
+def protect_table(table: ProtectedTable, principal: Principal, *, store: MetadataStore, spark: SparkSession | None = None, policy_id: str | None = None, projected: Iterable[str] | None = None, whole_schema: bool = False) -> DataFrame:
     """Table semantics: the visible keys, left-joined with each projected category's visible part.
 
     Same rows as the conditional projection for a unique key; one shuffle a branch, all on the key.
-    Branches of columns that are not projected are left out, since Spark keeps unused left joins.
+    Branches of columns that are not projected are left out, since Spark keeps unused left joins;
+    with `whole_schema` these columns stay, as nulls.
     """
     policy_id, got, names, used = _setup(table, principal, store, spark, policy_id, None, projected)
     keys = [f"__k{i}" for i in range(len(table.key))]
@@ -70,7 +75,7 @@ def protect_table(table: ProtectedTable, principal: Principal, *, store: Metadat
     branches, _ = plan_branches(got, [c for c in used if c not in own], store, policy_id)
     out = reduce(lambda left, right: left.join(right, keys, "left"), _frames(got, branches), base)
     held = {c for b in branches for c in b.columns}
-    shown = [c for c in names if projected is None or c in set(used)]
+    shown = names if whole_schema else used
     return out.select(*[F.col(own[c]).alias(c) if c in own else quoted(c) if c in held else hidden(c, got.df.schema[c].dataType) for c in shown])
 
 
@@ -78,7 +83,8 @@ def protect_query(table: ProtectedTable, principal: Principal, *, store: Metadat
     """Query semantics: full outer join of the projected categories' visible parts.
 
     `key_match="coalesce"` joins on the coalesced key, by sort-merge; `"any"` compares with every
-    earlier key by OR, which plans as nested loops and serves as a baseline on small data.
+    earlier key by OR, which plans as nested loops and serves as a baseline; for a unique key both
+    give the same rows, so a table of more than NESTED_ROWS is joined on the coalesced key.
     """
     wanted = list(projected)
     policy_id, got, names, used = _setup(table, principal, store, spark, policy_id, wanted, wanted)
@@ -88,6 +94,8 @@ def protect_query(table: ProtectedTable, principal: Principal, *, store: Metadat
     if not frames:
         kept = got.df if not wanted and empty_projection == "all" else got.df.limit(0)
         return kept.select(*[hidden(c, got.df.schema[c].dataType) for c in used])
+    if key_match == "any" and got.df.limit(NESTED_ROWS + 1).count() > NESTED_ROWS:
+        key_match = "coalesce"
     if key_match == "coalesce":
         out = reduce(lambda left, right: left.join(right, keys, "full"), frames)
     elif key_match == "any":

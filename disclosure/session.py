@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import re
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -14,7 +15,15 @@ from disclosure.semantics import discard_all_null
 from disclosure.views import Views
 
 _TOKEN = re.compile(r"""'(?:[^'\\]|\\.|'')*'|"(?:[^"\\]|\\.)*"|`(?:[^`]|``)*`|--[^\n]*|/\*.*?\*/|\w+|\s+|.""", re.DOTALL)
-_FIRST = {"select", "with", "values", "from", "table"}
+#: Nodes of a parsed text that only read; whatever else the parser knows (commands, inserts, scripts, files) is refused.
+_READING = {
+    "Aggregate", "CTERelationRef", "Deduplicate", "Distinct", "Except", "Expand", "Filter", "Generate", "GlobalLimit", "Intersect", "Join", "LateralJoin", "LimitAll", "LocalLimit",
+    "LocalRelation", "Offset", "OneRowRelation", "Pivot", "Project", "Repartition", "RepartitionByExpression", "ResolvedHint", "Sample", "Sort", "SubqueryAlias", "Tail", "Union",
+    "UnresolvedHaving", "UnresolvedHint", "UnresolvedInlineTable", "UnresolvedRelation", "UnresolvedSubqueryColumnAliases", "UnresolvedTVFAliases", "UnresolvedTableValuedFunction", "UnresolvedWith",
+    "Unpivot", "Window", "WithWindowDefinition",
+}
+#: Leaves of an analysed query that hold no stored data.
+_DATALESS = {"CTERelationRef", "EmptyRelation", "LocalRelation", "OneRowRelation", "Range", "UnionLoopRef"}
 _REFUSED = {"input_file_name", "_metadata", "input_file_block_start", "input_file_block_length", "read_files", "current_user", "java_method", "reflect", "try_reflect"}
 
 
@@ -42,15 +51,20 @@ class EnforcedSession:
     table, so each reference is replaced, wherever it stands. `semantics` is "strict", "table" or
     "query"; `mode` of query semantics is "definition", "prefilter" or "auto". `rewrite` is "case",
     "outer", "view" (the conditional projection, built once a policy version by `Views`), or "auto"
-    (the planner's choice). `pull` adds pulled-out comparisons to the scans.
+    (the planner's choice for each query, from the `facts` known of each table). `pull` adds
+    pulled-out comparisons to the scans. `resolver` names the application, or the principal, of a
+    query that names neither. Statements that do more than read, and tables that are not
+    registered, are refused before anything runs.
     """
 
-    def __init__(self, spark: SparkSession, store: MetadataStore, *, semantics: str = "table", rewrite: str = "case", mode: str = "definition", pull: bool = False, empty_projection: str = "all", barrier: bool | str = "auto", placeholder: str = "null"):
+    def __init__(
+        self, spark: SparkSession, store: MetadataStore, *, semantics: str = "table", rewrite: str = "case", mode: str = "definition", pull: bool = False, empty_projection: str = "all",
+        barrier: bool | str = "auto", placeholder: str = "null", facts: dict[str, planner.TableFacts] | None = None, resolver: Callable[[], str | Principal] | None = None,
+    ):
         if semantics not in ("strict", "table", "query") or rewrite not in ("case", "outer", "view", "auto") or mode not in ("definition", "prefilter", "auto"):
             raise ValueError("unknown semantics, rewrite or mode")
         self.spark, self.store, self.semantics, self.rewrite, self.mode = spark, store, semantics, rewrite, mode
-        if rewrite == "auto":
-            self.rewrite = planner.choose_rewrite(planner.Stats(()), semantics)
+        self.facts, self.resolver = {k.lower(): v for k, v in (facts or {}).items()}, resolver
         self._views = Views(store, spark)
         self.pull, self.empty_projection, self.barrier, self.placeholder = pull, empty_projection, barrier, placeholder
         self._sessions: dict[tuple, tuple[SparkSession, set[str]]] = {}
@@ -59,6 +73,9 @@ class EnforcedSession:
     # --- principals
 
     def _who(self, app: str | None, principal: Principal | None) -> tuple[str, Principal]:
+        if app is None and principal is None and self.resolver is not None:
+            found = self.resolver()
+            app, principal = (None, found) if isinstance(found, Principal) else (found, None)
         if app is not None:
             return self.store.principal_of(app)
         if principal is None:
@@ -77,8 +94,10 @@ class EnforcedSession:
         session, views = self._session(policy_id, who)
         for name in self._relations(session, text):
             self._shadow(session, views, policy_id, who, name)
-        out = session.sql(text)
-        if self.pull:
+        out = self._checked(session.sql(text), views)
+        if self.rewrite == "outer" and self.semantics == "table":
+            out = self._pruned(session, text, out, policy_id, who)
+        elif self.pull:
             out = self._pulled(session, text, out, policy_id, who)
         if self.semantics == "query":
             out = self._query(session, text, out, policy_id, who)
@@ -153,48 +172,92 @@ class EnforcedSession:
             self._protected(session, policy_id, who, self._registered(name)).createOrReplaceTempView(name.lower())
             views.add(name.lower())
 
+    def _parsed(self, session: SparkSession, text: str):
+        """The text as the parser reads it; nothing is resolved or run."""
+        return session._jsparkSession.sessionState().sqlParser().parsePlan(text)
+
     def _relations(self, session: SparkSession, text: str) -> list[str]:
-        """Table names that a query refers to, sub-queries included, its own CTE names left out."""
-        plan = session._jsparkSession.sessionState().sqlParser().parsePlan(text)
+        """Table names that a query refers to, sub-queries included.
+
+        A name stands for a CTE only where that CTE is in scope: in the body of its WITH, and in the
+        definitions after it. Everywhere else it is a table's. Any node that does more than read is
+        refused here.
+        """
         found: list[str] = []
-        own: set[str] = set()
 
-        def walk(node) -> None:
+        def walk(node, scope: frozenset[str]) -> None:
             kind = lineage._name(node)
+            if kind not in _READING:
+                raise PolicyError(f"only queries are allowed, not {kind}")
             if kind == "UnresolvedRelation":
                 parts = [node.multipartIdentifier().apply(i) for i in range(node.multipartIdentifier().size())]
                 if len(parts) > 1:
                     raise PolicyError(f"only plain table names are allowed, not {'.'.join(parts)}")
-                found.append(parts[0].lower())
-            elif kind == "UnresolvedTableValuedFunction":
-                pass
+                if parts[0].lower() not in scope:
+                    found.append(parts[0].lower())
             elif kind == "UnresolvedWith":
+                recursive = node.allowRecursion()
                 for pair in lineage._list(node.cteRelations()):
-                    own.add(pair._1().lower())
-                    walk(pair._2())
+                    name = pair._1().lower()
+                    walk(pair._2(), scope | {name} if recursive else scope)
+                    scope = scope | {name}
             for child in lineage._list(node.children()):
-                walk(child)
+                walk(child, scope)
             for inner in lineage._list(node.subqueries()):
-                walk(inner)
+                walk(inner, scope)
+
+        walk(self._parsed(session, text), frozenset())
+        return list(dict.fromkeys(found))
 
-        walk(plan)
-        return list(dict.fromkeys(n for n in found if n in self.store.tables or n not in own))
+    def _checked(self, out: DataFrame, views: set[str]) -> DataFrame:
+        """The analysed query, if every stored row in it comes through one of the principal's own views."""
+
+        def walk(node) -> None:
+            kind = lineage._name(node)
+            if kind == "View" and node.isTempView() and node.desc().identifier().table().lower() in views:
+                return
+            children = lineage._list(node.children())
+            if kind == "View" or not children and kind not in _DATALESS and kind != "WithCTE":
+                raise PolicyError(f"a query may read its principal's tables only, not {kind}")
+            if kind == "WithCTE":
+                children = [*lineage._list(node.cteDefs()), node.plan()]
+            for child in [*children, *lineage._list(node.subqueries())]:
+                walk(child)
+
+        walk(out._jdf.queryExecution().analyzed())
+        return out
 
     def _guard(self, text: str) -> None:
-        """Only queries over plain names: no commands, no files, no functions that tell about files."""
+        """No functions that tell about files or run code, no names made from strings, one statement."""
         words = _tokens(text)
-        heads = [w.lower() for w in words if w not in "()"]
-        if not heads or heads[0] not in _FIRST:
-            raise PolicyError("only queries are allowed")
         bare = {w.lower().strip("`") for w in words if w[0] not in "'\""}
         if bare & _REFUSED:
             raise PolicyError(f"not allowed in a protected query: {sorted(bare & _REFUSED)}")
         low = [w.lower() for w in words]
-        if any(a == "for" and b == "update" for a, b in zip(low, low[1:], strict=False)):
+        pairs = set(zip(low, low[1:], strict=False))
+        if ("for", "update") in pairs:
             raise PolicyError("protected tables cannot be updated")
-        if ";" in words[:-1]:
+        if ("identifier", "(") in pairs:
+            raise PolicyError("names must stand in the query as they are")
+        if not words or ";" in words[:-1]:
             raise PolicyError("one statement at a time")
 
+    def _pruned(self, session: SparkSession, text: str, whole: DataFrame, policy_id: str, who: Principal) -> DataFrame:
+        """The query again over outer joins of only those categories that it uses anywhere; other columns are null and unread."""
+        used = lineage.used_columns(whole, set(self.store.tables))
+        other = self._twin(session)
+        for name in self._relations(session, text):
+            table = self._registered(name)
+            rewrite_outer.protect_table(table, who, store=self.store, spark=other, policy_id=policy_id, projected=sorted(used.get(name, ())), whole_schema=True).createOrReplaceTempView(name)
+        return other.sql(text)
+
+    def _rewrite_of(self, table: ProtectedTable, policy_id: str, columns: set[str]) -> str:
+        """The rewrite of a table under query semantics: the one asked for, or by the planner's choice."""
+        if self.rewrite != "auto":
+            return self.rewrite
+        facts = self.facts.get(table.name.lower())
+        return "case" if facts is None else planner.choose_rewrite(facts.of({self.store.category_of(policy_id, table.name, c) for c in columns}), "query")
+
     def _query(self, session: SparkSession, text: str, over_strict: DataFrame, policy_id: str, who: Principal) -> DataFrame:
         """Query semantics: discard null results, and filter rows first where that agrees, or always in "prefilter" mode."""
         names = set(self.store.tables)
@@ -208,7 +271,7 @@ class EnforcedSession:
         other = self._twin(session)
         for name in self._relations(session, text):
             table = self._registered(name)
-            if self.rewrite == "outer" and projected.get(name):
+            if projected.get(name) and self._rewrite_of(table, policy_id, projected[name]) == "outer":
                 view = rewrite_outer.protect_query(table, who, store=self.store, spark=other, policy_id=policy_id, projected=[c for c in table.data_columns(table.source(other)) if c in projected[name]])
             else:
                 view = self._protected(other, policy_id, who, table, semantics="query", projected=sorted(projected.get(name, ())), empty_projection=self.empty_projection)

@@ -3,6 +3,7 @@
 import json
 
 import pytest
+from pyspark.errors import ParseException
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
@@ -45,6 +46,21 @@ def test_layout_conversions_round_trip(spark, small):
     assert measures.leak_report(sets.select("o_orderkey", "choices"), direct.select("o_orderkey", "choices")) == {"leaked": 0, "suppressed": 0}
 
 
+def test_every_layout_turns_back(spark, small):
+    names, ids, key = ["identity_choice", "link_choice", "commercial_choice"], {"identity_choice": 0, "link_choice": 5, "commercial_choice": 2}, ("o_orderkey",)
+    df = demo.stored(spark, small, "orders").select("o_orderkey", *names)
+    keys, same = df.select("o_orderkey"), lambda got: measures.leak_report(got.select(df.columns), df) == {"leaked": 0, "suppressed": 0}
+    to = lambda dst, *more: choices.convert("internal", dst)(df, *more)
+    assert same(choices.convert("null_coded", "internal")(to("null_coded", names), names))
+    assert same(choices.convert("set", "internal")(to("set", names, ids), ids))
+    assert same(choices.convert("bitmap", "internal")(to("bitmap", names, ids), ids))
+    assert same(choices.convert("multi", "internal")(keys, to("multi", key, names), key))
+    assert same(choices.convert("refusals", "internal")(keys, to("refusals", key, names), key))
+    single = to("single", key, names, ids)
+    assert measures.leak_report(choices.convert("multi", "single")(to("multi", key, names), key, ids), single) == {"leaked": 0, "suppressed": 0}
+    assert measures.leak_report(choices.convert("set", "single")(to("set", names, ids), key), single) == {"leaked": 0, "suppressed": 0}
+
+
 def test_choice_tables_on_disk(spark, small, tmp_path):
     names, ids, key = ["identity_choice", "link_choice"], {"identity_choice": 0, "link_choice": 1}, ("o_orderkey",)
     single = choices.to_single_external(demo.stored(spark, small, "orders"), key, names, ids)
@@ -83,6 +99,74 @@ def test_updates_are_guarded(spark, small):
         audit.guard_update(store.tables["orders"], demo.CHARITY, ["o_orderstatus"], demo.given(spark, small, "orders").select("o_orderkey"), store=store)
 
 
+REFUSED = [
+    "SELECT * FROM secret", "SELECT * FROM secret WHERE 1 IN (WITH secret AS (SELECT 1 AS a) SELECT a FROM secret)",
+    "SELECT * FROM secret WHERE EXISTS (WITH secret AS (SELECT 1 AS a) SELECT a FROM secret)", "WITH x AS (WITH secret AS (SELECT 1 AS a) SELECT a FROM secret) SELECT * FROM x, secret",
+    "WITH x AS (SELECT * FROM secret), secret AS (SELECT 1 AS a) SELECT * FROM x", "WITH secret AS (SELECT * FROM secret) SELECT * FROM secret",
+    "(WITH secret AS (SELECT 1 AS a) SELECT a FROM secret) UNION ALL SELECT a FROM secret", "SELECT (SELECT max(a) FROM secret) FROM customer", "TABLE secret", "FROM secret SELECT a",
+    "FROM customer INSERT OVERWRITE DIRECTORY '{path}' USING parquet SELECT c_custkey", "FROM customer INSERT INTO secret SELECT c_custkey", "WITH s AS (SELECT 1 AS a) INSERT INTO secret SELECT a FROM s",
+    "FROM customer INSERT INTO secret SELECT c_custkey INSERT INTO secret SELECT 2", "INSERT INTO secret VALUES (3)", "INSERT OVERWRITE secret SELECT 1", "CREATE TABLE t2 AS SELECT * FROM customer",
+    "CREATE TEMPORARY VIEW v AS SELECT * FROM secret", "DROP TABLE secret", "SHOW TABLES", "DESCRIBE secret", "SET spark.sql.runSQLOnFiles=true", "CACHE TABLE secret", "EXPLAIN SELECT * FROM secret",
+    "DELETE FROM customer", "UPDATE customer SET c_name = 'x'", "MERGE INTO secret USING customer ON a = c_custkey WHEN MATCHED THEN DELETE", "SELECT * FROM IDENTIFIER('secret')", "SELECT * FROM spark_catalog.default.secret",
+    "SELECT * FROM parquet.`{path}`", "SELECT TRANSFORM(c_custkey) USING 'cat' AS (x) FROM customer", "SELECT java_method('java.lang.System', 'exit', 0)", "EXECUTE IMMEDIATE 'SELECT * FROM secret'",
+    "BEGIN SELECT * FROM secret; END", "ADD JAR 'x.jar'", "USE default", "REFRESH TABLE secret", "SELECT 1; SELECT * FROM secret", "SELECT * FROM secret VERSION AS OF 1",
+]
+
+
+@pytest.fixture
+def secret(spark, tmp_path):
+    """A stored table that no policy knows."""
+    spark.sql("DROP TABLE IF EXISTS secret")
+    spark.createDataFrame([(1,), (2,)], "a long").write.option("path", str(tmp_path / "secret")).saveAsTable("secret")
+    yield spark
+    spark.sql("DROP TABLE IF EXISTS secret")
+
+
+@pytest.mark.parametrize("rewrite", ["case", "outer"])
+def test_only_the_secured_route(secret, small, tmp_path, rewrite):
+    session = EnforcedSession(secret, store_of(secret, small), rewrite=rewrite)
+    for text in REFUSED:
+        with pytest.raises((PolicyError, ParseException)):
+            session.sql(text.format(path=tmp_path / "out"), app="charity_app")
+    assert secret.table("secret").count() == 2 and not (tmp_path / "out").exists()
+
+
+def test_a_plan_with_a_foreign_leaf_is_refused(secret, small):
+    session = EnforcedSession(secret, store_of(secret, small))
+    inner, views = session._session(*session._who("charity_app", None))
+    with pytest.raises(PolicyError, match="own|principal"):
+        session._checked(inner.sql("select * from secret"), views)
+    inner.sql("create temporary view borrowed as select * from secret")
+    with pytest.raises(PolicyError, match="own|principal"):
+        session._checked(inner.sql("select 1 x where exists (select 1 from borrowed)"), views)
+
+
+def test_names_in_scope(spark, small):
+    session = enforced(spark, small)
+    want = session.sql("select c_custkey k from customer where c_custkey < 20", app="charity_app")
+    for text in (
+        "with a as (select c_custkey k from customer), b as (select k from a where k < 20) select k from b", "with customer as (select c_custkey k from customer) select k from customer where k < 20",
+        "select k from (with a as (select c_custkey k from customer) select * from a) where k < 20", "select c_custkey k from customer where c_custkey in (with r as (select id from range(20)) select id from r)",
+        "with recursive r(n) as (select 0 union all select n + 1 from r where n < 19) select c_custkey k from customer join r on n = c_custkey",
+        "select k from (values (1)) v(x), lateral (select c_custkey k from customer where c_custkey < 19 + x)",
+    ):
+        assert measures.leak_report(session.sql(text, app="charity_app"), want) == {"leaked": 0, "suppressed": 0}, text
+
+
+def test_principals_from_elsewhere(spark, small):
+    who = {"now": "charity_app"}
+    session = EnforcedSession(spark, store_of(spark, small), resolver=lambda: who["now"])
+    got = session.sql("select c_name from customer")
+    assert measures.leak_report(got, enforced(spark, small).sql("select c_name from customer", app="charity_app")) == {"leaked": 0, "suppressed": 0}
+    who["now"] = demo.CHARITY
+    assert session.sql("select c_name from customer").count() == got.count()
+    who["now"] = "nobody"
+    with pytest.raises(PolicyError):
+        session.sql("select c_name from customer")
+    with pytest.raises(PolicyError):
+        enforced(spark, small).sql("select c_name from customer")
+
+
 def test_explain_policy_and_listing(spark, small):
     s = enforced(spark, small)
     verdicts = {r.column_name: r.verdict for r in s.explain_policy("select * from orders", app="charity_app").collect()}

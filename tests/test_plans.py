@@ -10,7 +10,7 @@ from disclosure.model import Condition, Policy, Principal, ProtectedTable, Rule
 from disclosure.operators import asof_join, outer_join_null_split, salted_join, top_per_group
 from disclosure.plans import registry
 from disclosure.plans.sqlqueries import enforced, store_of
-from disclosure.planner import Stats, choose_layout, choose_rewrite, worth_skipping
+from disclosure.planner import Stats, TableFacts, choose_layout, choose_rewrite, table_facts, worth_skipping
 from disclosure.policy_io import from_dict, read_policy
 from disclosure.rewrite_case import protect
 from disclosure.semantics import projection
@@ -105,6 +105,51 @@ def test_planner():
     assert worth_skipping(0.1, True) and not worth_skipping(0.9, True)
 
 
+@pytest.mark.parametrize(("text", "most"), [("select o_orderkey from t", 0), ("select o_totalprice from t", 1), ("select o_orderkey from t where o_custkey > 5", 1), ("select * from t", 2), ("with c as (select o_orderkey k, o_custkey from t) select k from c where exists (select 1 from t where price = k)", 4)])
+def test_outer_joins_follow_the_categories_used(spark, stored, text, most):
+    outer, case = (EnforcedSession(spark, stored, rewrite=r).sql(text, principal=WHO) for r in ("outer", "case"))
+    assert measures.joins_in_plan(outer) <= most + ("exists" in text)
+    assert outer.columns == case.columns and measures.leak_report(outer, case) == {"leaked": 0, "suppressed": 0}
+
+
+def test_planner_feeds_on_facts(spark, stored):
+    facts = table_facts(stored.tables["t"], WHO, store=stored)
+    assert facts.shares["price"] == pytest.approx(0.5, abs=0.05) and facts.shares["link"] == pytest.approx(0.5, abs=0.05)
+    text = "select price, o_custkey from t"
+    rare = TableFacts({"price": 0.01, "link": 0.01}, frozenset({"price", "link"}), disjunction_skips=False, key_co_located=True)
+    for known, joins in ((facts, 0), (rare, 1)):
+        got = EnforcedSession(spark, stored, semantics="query", mode="auto", rewrite="auto", facts={"t": known}).sql(text, principal=WHO)
+        assert measures.joins_in_plan(got) == joins
+        assert measures.leak_report(got, EnforcedSession(spark, stored, semantics="query").sql(text, principal=WHO)) == {"leaked": 0, "suppressed": 0}
+
+
+def test_policy_as_xml(spark, tmp_path):
+    (tmp_path / "p.xml").write_text(
+        "<policies><policy><policy_id>p</policy_id><semantics>table</semantics>"
+        "<categories><table>t</table><column>k</column><category>key</category></categories><categories><table>t</table><column>v</column><category>val</category></categories>"
+        "<rules><purpose>x</purpose><recipient>y</recipient><category>key</category></rules>"
+        "<rules><purpose>x</purpose><recipient>y</recipient><category>val</category><condition><table>t</table><column>c</column><op>=</op><value>1</value></condition></rules>"
+        "<apps><app>a</app><purpose>x</purpose><recipient>y</recipient></apps></policy></policies>"
+    )
+    got = read_policy(spark, str(tmp_path / "p.xml"), "xml")
+    assert got.categories == {("t", "k"): "key", ("t", "v"): "val"} and got.apps == {"a": Principal("x", "y")}
+    assert [r.condition for r in got.rules] == [None, Condition("t", "c", "=", 1)]
+
+
+def test_metadata_in_a_database(spark, small, tmp_path):
+    url = f"jdbc:derby:{tmp_path}/meta;create=true"
+    given = store_of(spark, small)
+    for name, df in given.as_dataframes().items():
+        df.write.format("jdbc").options(url=url, dbtable=name).save()
+    store = MetadataStore(spark, jdbc_url=url)
+    for table in given.tables.values():
+        store.register_table(table)
+    store.load()
+    text = "select c_name, c_acctbal from customer"
+    got, want = (EnforcedSession(spark, s).sql(text, app="charity_app") for s in (store, given))
+    assert store.policies() == given.policies() and measures.leak_report(got, want) == {"leaked": 0, "suppressed": 0}
+
+
 def test_policy_documents(spark, tmp_path):
     d = {"policy_id": "p", "categories": [{"table": "t", "column": "k", "category": "key"}], "rules": [{"purpose": "x", "recipient": "y", "category": "key", "condition": {"table": "t", "column": "c", "op": "=", "value": "1"}}], "apps": [{"app": "a", "purpose": "x", "recipient": "y"}]}
     import json
@@ -134,6 +179,22 @@ def test_asof_join_with_and_without_buckets(spark):
         assert {x.id: x.r_u for x in asof_join(l, r, "g", "t", "u", bucket=bucket).collect()} == want
 
 
+def test_rows_without_partner_take_no_part_in_the_windows(spark):
+    left = spark.sql("select id, case when id % 2 = 0 then id % 3 end g, timestamp '2024-01-01' t from range(40)")
+    right = spark.sql("select id % 3 g, timestamp '2023-12-31' u, id v from range(3)")
+    plan = measures.physical_plan(asof_join(left, right, "g", "t", "u"))
+    window = plan[plan.index("Window") :]
+    assert "isnotnull" in window or "IS NOT NULL" in window.upper()
+    rows = asof_join(left, right, "g", "t", "u").collect()
+    assert sorted(r.id for r in rows) == list(range(40)) and all((r.r_v is None) == (r.g is None) for r in rows)
+
+
+def test_salts_do_not_depend_on_row_order(spark):
+    big = spark.range(500).selectExpr("id", "id % 3 k")
+    salt = lambda df: {r.id: r.s for r in df.selectExpr("id", "pmod(xxhash64(id, k), 4) s").collect()}
+    assert salt(big) == salt(big.orderBy("id", ascending=False)) and "rand(" not in measures.physical_plan(salted_join(big, big.select("k").distinct(), "k", 4))
+
+
 def test_skew_helpers(spark):
     big = spark.range(1000).selectExpr("id", "case when id % 3 = 0 then id % 7 else 0 end k")
     small = spark.createDataFrame([(i, f"v{i}") for i in range(5)], "k long, v string")
