@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import partial, reduce
 from typing import Protocol
 
 from pyspark.sql import Column, DataFrame
@@ -221,10 +222,48 @@ def internal_from_single(single: DataFrame, keys: tuple[str, ...], ids: dict[str
     return single.groupBy(*keys).agg(*[F.max(F.when(F.col("choice_id") == n, 1).otherwise(0)).alias(c) for c, n in ids.items()])
 
 
+def single_from_multi(frames: dict[str, DataFrame], keys: tuple[str, ...], ids: dict[str, int]) -> DataFrame:
+    """One table (key, choice_id) from a table of keys for each choice; a key listed twice counts once."""
+    parts = [frame.select(*keys, F.lit(ids[c]).alias("choice_id")) for c, frame in frames.items()]
+    return reduce(DataFrame.unionByName, parts).distinct()
+
+
+def internal_from_multi(df: DataFrame, frames: dict[str, DataFrame], keys: tuple[str, ...], refused: bool = False) -> DataFrame:
+    """The rows of `df` with one 0/1 column a choice: 1 where the choice's table lists the key (or, `refused`, does not).
+
+    One join in all: the tables are folded into one row a key first.
+    """
+    listed = reduce(DataFrame.unionByName, [f.select(*keys, *[F.lit(int(c == own)).alias(c) for c in frames]) for own, f in frames.items()])
+    folded = listed.groupBy(*keys).agg(*[F.max(c).alias(c) for c in frames])
+    out = df.join(folded, list(keys), "left")
+    held = lambda c: F.coalesce(F.col(c), F.lit(0))
+    return out.withColumns({c: 1 - held(c) if refused else held(c) for c in frames})
+
+
+def internal_from_sets(df: DataFrame, ids: dict[str, int], name: str = "choices") -> DataFrame:
+    """One 0/1 column a choice from an array of numbers; a null array has none."""
+    return df.withColumns({c: F.coalesce(F.array_contains(name, n), F.lit(False)).cast("int") for c, n in ids.items()}).drop(name)
+
+
+def internal_from_bitmap(df: DataFrame, ids: dict[str, int], name: str = "choice_bits") -> DataFrame:
+    """One 0/1 column a choice from the bits of a long; null bits are none."""
+    return df.withColumns({c: F.coalesce(F.getbit(F.col(name), F.lit(n)), F.lit(0)).cast("int") for c, n in ids.items()}).drop(name)
+
+
+def internal_from_null_coded(df: DataFrame, columns: list[str]) -> DataFrame:
+    return df.withColumns({c: F.col(c).isNotNull().cast("int") for c in columns})
+
+
+def single_from_sets(df: DataFrame, keys: tuple[str, ...], name: str = "choices") -> DataFrame:
+    return df.select(*keys, F.explode(name).alias("choice_id"))
+
+
 CONVERSIONS = {
     ("internal", "null_coded"): to_null_coded, ("internal", "multi"): to_multi_external, ("internal", "refusals"): to_refusals,
     ("internal", "single"): to_single_external, ("internal", "set"): to_sets, ("internal", "bitmap"): to_bitmap,
-    ("single", "set"): sets_from_single, ("single", "internal"): internal_from_single,
+    ("single", "set"): sets_from_single, ("single", "internal"): internal_from_single, ("multi", "single"): single_from_multi, ("multi", "internal"): internal_from_multi,
+    ("refusals", "internal"): partial(internal_from_multi, refused=True), ("set", "internal"): internal_from_sets, ("set", "single"): single_from_sets,
+    ("bitmap", "internal"): internal_from_bitmap, ("null_coded", "internal"): internal_from_null_coded,
 }
 
 

@@ -9,12 +9,14 @@ from pyspark.sql import functions as F
 def asof_join(left: DataFrame, right: DataFrame, by: str, left_at: str, right_at: str, prefix: str = "r_", bucket: str | None = None) -> DataFrame:
     """Each left row with the latest right row of its group at or before it; left rows without one, or with a null group or time, get nulls.
 
-    One union and one window by group, so work follows the rows, not the pairs. Where one group may
+    One union and one window by group, so work follows the rows, not the pairs. Left rows that can
+    have no partner are kept out of the windows, since masks make null groups frequent. Where one group may
     hold most rows, `bucket` (a truncation unit such as "DAY") deals a group out by time: the last
     right row before each bucket is carried into it.
     """
     values = [c for c in right.columns if c != by]
-    marked = left.select(by, F.col(left_at).alias("__at"), F.lit(1).alias("__left"), F.struct(*left.columns).alias("__l"), F.lit(None).cast(right.select(F.struct(*values).alias("r")).schema["r"].dataType).alias("__r"))
+    alone = F.col(by).isNull() | F.col(left_at).isNull()
+    marked = left.where(~alone).select(by, F.col(left_at).alias("__at"), F.lit(1).alias("__left"), F.struct(*left.columns).alias("__l"), F.lit(None).cast(right.select(F.struct(*values).alias("r")).schema["r"].dataType).alias("__r"))
     offered = right.where(F.col(by).isNotNull() & F.col(right_at).isNotNull()).select(by, F.col(right_at).alias("__at"), F.lit(0).alias("__left"), F.lit(None).cast(marked.schema["__l"].dataType).alias("__l"), F.struct(*values).alias("__r"))
     keys = [by]
     both = marked.unionByName(offered)
@@ -28,8 +30,9 @@ def asof_join(left: DataFrame, right: DataFrame, by: str, left_at: str, right_at
         keys = [by, "__b"]
     before = Window.partitionBy(*keys).orderBy(F.col("__at").asc_nulls_first(), "__left").rowsBetween(Window.unboundedPreceding, 0)
     found = F.last("__r", ignorenulls=True).over(before)
-    out = both.withColumn("__m", F.when(F.col(by).isNotNull() & F.col("__at").isNotNull(), found)).where("__left = 1")
-    return out.select(*[F.col(f"__l.{c}").alias(c) for c in left.columns], *[F.col(f"__m.{c}").alias(prefix + c) for c in values])
+    out = both.withColumn("__m", found).where("__left = 1")
+    met = out.select(*[F.col(f"__l.{c}").alias(c) for c in left.columns], *[F.col(f"__m.{c}").alias(prefix + c) for c in values])
+    return met.unionByName(left.where(alone), allowMissingColumns=True)
 
 
 def _micros(column: str) -> Column:
@@ -53,11 +56,15 @@ def range_join(left: DataFrame, right: DataFrame, at: str, low: str, high: str,
 
 
 def salted_join(big: DataFrame, small: DataFrame, by: str, salts: int = 16, how: str = "inner") -> DataFrame:
-    """Equi-join in which the big side's hot keys are dealt over `salts` tasks; the small side is repeated as often."""
+    """Equi-join in which the big side's hot keys are dealt over `salts` tasks; the small side is repeated as often.
+
+    The salt is a hash of the whole row, so a task that runs again deals its rows as before,
+    whatever their order; rows that repeat in every column meet one salt.
+    """
     if how not in ("inner", "left"):
         raise ValueError("only inner and left joins can be salted")
     spread = small.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    return big.withColumn("__salt", (F.rand(7) * salts).cast("int")).join(spread, [by, "__salt"], how).drop("__salt")
+    return big.withColumn("__salt", F.pmod(F.xxhash64(*big.columns), F.lit(salts)).cast("int")).join(spread, [by, "__salt"], how).drop("__salt")
 
 
 def outer_join_null_split(left: DataFrame, right: DataFrame, by: str) -> DataFrame:
