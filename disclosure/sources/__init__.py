@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -24,6 +26,17 @@ SCHEMAS = {
 }
 
 
+def shared_root(spark: SparkSession) -> str:
+    """The folder that the cluster names in spark.checkpoint.dir; on one machine that names none, a temporary one.
+
+    Off one machine every executor would write to a disk of its own, so there an unnamed folder is an error.
+    """
+    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return named or tempfile.gettempdir()
+
+
 def given(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the given tables; the files' own types are kept where they differ from the declared ones."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")

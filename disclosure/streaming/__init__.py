@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import logging
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -13,7 +12,7 @@ from disclosure import demo
 from disclosure.catalog import MetadataStore
 from disclosure.model import Principal, ProtectedTable, Verdict
 from disclosure.rewrite_case import protect
-from disclosure.sources import SCHEMAS
+from disclosure.sources import SCHEMAS, shared_root
 
 log = logging.getLogger(__name__)
 
@@ -40,8 +39,7 @@ def with_choices(sdf: DataFrame, name: str) -> DataFrame:
 
 
 def _checkpoint(spark: SparkSession) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
-    return f"{root}/stream-{uuid.uuid4().hex}"
+    return f"{shared_root(spark)}/stream-{uuid.uuid4().hex}"
 
 
 def run_available_now(sdf: DataFrame, name: str | None = None, mode: str = "append") -> DataFrame:
@@ -70,21 +68,41 @@ def latest_choices(updates: DataFrame, keys: list[str], at: str) -> DataFrame:
     return updates.withColumn("__n", F.row_number().over(w)).where("__n = 1").drop("__n")
 
 
-def apply_choice_updates(stream: DataFrame, keys: list[str], at: str, path: str) -> None:
-    """Keep a table of latest choices: each micro-batch is merged with the table and written as a new version."""
-    spark = stream.sparkSession
+def _versions(spark: SparkSession, path: str) -> list[int]:
+    """Numbers of the completely written versions under a path."""
+    jvm = spark.sparkContext._jvm
+    root = jvm.org.apache.hadoop.fs.Path(path)
+    fs = root.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not fs.exists(root):
+        return []
+    names = [s.getPath().getName() for s in fs.listStatus(root)]
+    done = [int(n[1:]) for n in names if n[0] == "v" and n[1:].isdigit() and fs.exists(jvm.org.apache.hadoop.fs.Path(f"{path}/{n}/_SUCCESS"))]
+    return sorted(done)
 
-    def merge(batch: DataFrame, number: int) -> None:
-        fresh = batch
-        if number > 0:
-            fresh = fresh.unionByName(batch.sparkSession.read.schema(batch.schema).parquet(f"{path}/v{number - 1}"))
-        latest_choices(fresh, keys, at).write.mode("overwrite").parquet(f"{path}/v{number}")
-        batch.sparkSession.createDataFrame([(number,)], "version long").coalesce(1).write.mode("overwrite").parquet(f"{path}/current")
 
-    query = stream.writeStream.foreachBatch(merge).option("checkpointLocation", _checkpoint(spark)).trigger(availableNow=True).start()
+def apply_choice_updates(stream: DataFrame, keys: list[str], at: str, path: str, checkpoint: str, keep: int = 2) -> None:
+    """Keep a table of latest choices: each micro-batch is merged with the table and written as a new version.
+
+    `checkpoint` must outlive the query, so that a restart goes on where it stopped. Whatever the
+    checkpoint says, a batch is merged with the newest version there is: a batch that comes twice
+    changes nothing, and choices whose source files are gone stay. A version counts once it is
+    written whole; the newest `keep` stay, for readers that are still at the one before.
+    """
+
+    def merge(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        known = _versions(spark, path)
+        fresh = batch.unionByName(spark.read.schema(batch.schema).parquet(f"{path}/v{known[-1]}")) if known else batch
+        new = known[-1] + 1 if known else 0
+        latest_choices(fresh, keys, at).write.mode("overwrite").parquet(f"{path}/v{new}")
+        for old in known[: max(0, len(known) + 1 - keep)]:
+            gone = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{path}/v{old}")
+            gone.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(gone, True)
+
+    query = stream.writeStream.foreachBatch(merge).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
 
 
 def current_choices(spark: SparkSession, path: str) -> DataFrame:
-    version = spark.read.parquet(f"{path}/current").first()["version"]
-    return spark.read.parquet(f"{path}/v{version}")
+    """The newest complete version."""
+    return spark.read.parquet(f"{path}/v{_versions(spark, path)[-1]}")

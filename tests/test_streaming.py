@@ -54,13 +54,27 @@ def test_choice_updates_over_several_batches(spark, tmp_path):
     for n in range(6):
         spark.createDataFrame([r for r in rows if r[3] == n] or [(99, 0, 0, n)], "user_id long, choice_id int, value int, changed_at int").coalesce(1).write.mode("append").parquet(src)
     sdf = spark.readStream.schema("user_id long, choice_id int, value int, changed_at int").option("maxFilesPerTrigger", 1).parquet(src)
-    streaming.apply_choice_updates(sdf, ["user_id", "choice_id"], "changed_at", str(tmp_path / "out"))
+    streaming.apply_choice_updates(sdf, ["user_id", "choice_id"], "changed_at", str(tmp_path / "out"), str(tmp_path / "state"))
     latest = {}
     for u, c, v, n in sorted(rows, key=lambda r: r[3]):
         latest[(u, c)] = v
     assert {(r.user_id, r.choice_id): r.value for r in streaming.current_choices(spark, str(tmp_path / "out")).where("user_id < 99").collect()} == latest
 
 
+def test_choices_outlive_restarts_and_lost_files(spark, tmp_path):
+    """A new checkpoint over a source without its old files loses no choice; a batch that comes again changes none."""
+    schema, out = "user_id long, choice_id int, value int, changed_at int", str(tmp_path / "out")
+    stream = lambda n: spark.readStream.schema(schema).parquet(str(tmp_path / f"in{n}"))
+    spark.createDataFrame([(1, 0, 0, 5), (2, 0, 1, 5)], schema).write.parquet(str(tmp_path / "in0"))
+    spark.createDataFrame([(2, 0, 0, 6), (1, 0, 1, 4)], schema).write.parquet(str(tmp_path / "in1"))
+    for n, state in ((0, "a"), (1, "b"), (1, "c"), (0, "d")):
+        streaming.apply_choice_updates(stream(n), ["user_id", "choice_id"], "changed_at", out, str(tmp_path / state))
+    assert {(r.user_id, r.value) for r in streaming.current_choices(spark, out).collect()} == {(1, 0), (2, 0)}
+    assert len(streaming._versions(spark, out)) == 2
+    (tmp_path / "out" / "v99").mkdir()  # begun, not complete
+    assert streaming.current_choices(spark, out).count() == 2
+
+
 def test_event_time_warning(spark, small, caplog):
     store = store_of(spark, small)
     df = demo.stored(spark, small, "events")
