@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, Row, SparkSession
 
 from disclosure.catalog import MetadataStore
@@ -61,6 +62,17 @@ def fetch_all(table: ProtectedTable, principal: Principal, test: Callable[[Row],
     return rows(), lambda: moved[0]
 
 
+def fetch_elsewhere(table: ProtectedTable, principal: Principal, test: Callable[[pd.DataFrame], pd.Series], *, store: MetadataStore) -> DataFrame:
+    """F3 at any size: every visible row moves out of the engine, to application processes beside the executors, which evaluate there."""
+    df = protect(table, principal, store=store, semantics="table")
+
+    def evaluate(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            yield batch[test(batch).fillna(False).astype(bool)]
+
+    return df.mapInPandas(evaluate, df.schema)
+
+
 def decompose(table: ProtectedTable, principal: Principal, *, store: MetadataStore) -> dict[str, DataFrame]:
     """One relation for each category with its key and visible cells, as multilevel systems store them."""
     policy_id = store.policy_for(principal)

@@ -19,7 +19,7 @@ from disclosure.rewrite_case import protect
 from disclosure.rewrite_outer import protect_query
 from disclosure.semantics import discard_all_null, projection
 from disclosure.session import EnforcedSession
-from disclosure.sources import given
+from disclosure.sources import given, shared_root
 from disclosure.synth import choice_sql as h
 
 QUERIES: dict = {}
@@ -43,11 +43,8 @@ def _strict(table: str, columns: str, **more) -> str:
 
 
 def scratch(spark: SparkSession, tag: str) -> str:
-    """A fresh path in the folder that the cluster shares; in tests, a temporary one."""
-    import tempfile
-
-    root = spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
-    path = f"{root}/{tag}-{uuid.uuid4().hex}"
+    """A fresh path in the folder that the cluster shares; in tests, a temporary one. Removed when the driver ends."""
+    path = f"{shared_root(spark)}/{tag}-{uuid.uuid4().hex}"
     jvm = spark.sparkContext._jvm
     target = jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
@@ -327,8 +324,7 @@ def leak_audit(spark, sf_dir):
 @query("baseline_fetch_all", oracle.over(("customer",), "SELECT c_custkey, c_acctbal FROM {customer} WHERE c_acctbal > 5000", semantics="table"))
 def baseline_fetch_all(spark, sf_dir):
     store = store_of(spark, sf_dir)
-    rows, _ = baselines.fetch_all(store.tables["customer"], demo.CHARITY, lambda r: r.c_acctbal is not None and r.c_acctbal > 5000, store=store)
-    return spark.createDataFrame([(r.c_custkey, r.c_acctbal) for r in rows], "c_custkey long, c_acctbal double")
+    return baselines.fetch_elsewhere(store.tables["customer"], demo.CHARITY, lambda rows: rows.c_acctbal > 5000, store=store).select("c_custkey", "c_acctbal")
 
 
 @query("selectivity_table", " UNION ALL ".join(f"SELECT '{n}' AS choice, round(avg(CASE WHEN {h('o_orderkey', m, p)} THEN 1.0 ELSE 0.0 END), 6) AS share FROM orders" for n, m, p in (("identity_choice", 3, 90), ("link_choice", 7, 50), ("commercial_choice", 2, 50))))
@@ -411,17 +407,9 @@ for _k in (1, 2, 4, 8):
 # --- operators that SQL has no word for (J)
 
 
-@query("join_range_date", oracle.over(("orders", "lineitem"), "SELECT o.o_orderkey, l.l_orderkey, l.l_linenumber, l.l_shipdate FROM {orders} o JOIN {lineitem} l ON l.l_shipdate >= o.o_orderdate AND l.l_shipdate < o.o_orderdate + INTERVAL 3 DAY WHERE o.o_orderkey < 200 AND l.l_orderkey < 500"))
+@query("join_range_date", oracle.over(("orders", "lineitem"), "SELECT o.o_orderkey, count(*) AS pairs, CAST(sum(l.l_linenumber) AS BIGINT) AS numbers, min(l.l_shipdate) AS first_shipped, max(l.l_shipdate) AS last_shipped FROM {orders} o JOIN {lineitem} l ON l.l_shipdate >= o.o_orderdate AND l.l_shipdate < o.o_orderdate + INTERVAL 3 DAY GROUP BY o.o_orderkey"))
 def join_range_date(spark, sf_dir):
-    session = enforced(spark, sf_dir, "strict")
-    o = session.table("orders", app="charity_app").where("o_orderkey < 200").select("o_orderkey", "o_orderdate", (F.col("o_orderdate") + F.expr("INTERVAL 3 DAY")).alias("until"))
-    l = session.table("lineitem", app="charity_app").where("l_orderkey < 500").select("l_orderkey", "l_linenumber", "l_shipdate")
-    return range_join(l, o, "l_shipdate", "o_orderdate", "until").select("o_orderkey", "l_orderkey", "l_linenumber", "l_shipdate")
-
-
-@query("join_range_date_whole", oracle.over(("orders", "lineitem"), "SELECT o.o_orderkey, count(*) AS pairs, CAST(sum(l.l_linenumber) AS BIGINT) AS numbers, min(l.l_shipdate) AS first_shipped, max(l.l_shipdate) AS last_shipped FROM {orders} o JOIN {lineitem} l ON l.l_shipdate >= o.o_orderdate AND l.l_shipdate < o.o_orderdate + INTERVAL 3 DAY GROUP BY o.o_orderkey"))
-def join_range_date_whole(spark, sf_dir):
-    """All pairs of `join_range_date` over whole tables, counted for each order."""
+    """All pairs of an order and a line shipped within three days of its date, counted for each order."""
     session = enforced(spark, sf_dir, "strict")
     o = session.table("orders", app="charity_app").select("o_orderkey", "o_orderdate", (F.col("o_orderdate") + F.expr("INTERVAL 3 DAY")).alias("until"))
     l = session.table("lineitem", app="charity_app").select("l_linenumber", "l_shipdate")
@@ -516,7 +504,7 @@ def stream_choice_updates(spark, sf_dir):
     sdf = _stream(spark, sf_dir, "strict").where("event_type = 'signup' and user_id is not null")
     updates = sdf.select("user_id", (F.col("event_id") % 3).cast("int").alias("choice_id"), (F.col("event_id") % 2).cast("int").alias("value"), F.col("ts").alias("changed_at"))
     path = scratch(spark, "choices")
-    streaming.apply_choice_updates(updates, ["user_id", "choice_id"], "changed_at", path)
+    streaming.apply_choice_updates(updates, ["user_id", "choice_id"], "changed_at", path, scratch(spark, "choices-state"))
     return streaming.current_choices(spark, path)
 
 
@@ -526,7 +514,7 @@ def win_session(spark, sf_dir):
     return ev.groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("begin"), "n")
 
 
-@query("stream_late_data")
+@query("stream_late_data", oracle.over(("events",), "SELECT date_trunc('day', ts) AS begin, event_type, count(user_id) AS seen FROM {events} GROUP BY date_trunc('day', ts), event_type HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 2 DAY FROM events)"))
 def stream_late_data(spark, sf_dir):
     sdf = _timed(_stream(spark, sf_dir)).withWatermark("ts", "2 days")
     counted = sdf.groupBy(F.window("ts", "1 day"), "event_type").agg(F.count("user_id").alias("seen"))
@@ -565,21 +553,14 @@ def policy_versions(spark, sf_dir):
     return df.select("o_orderkey", F.when(seen, F.col("o_totalprice")).alias("o_totalprice"))
 
 
-@query("guard_update", f"SELECT c_custkey FROM customer WHERE c_custkey < 100 AND {h('c_custkey', 3, 90)} AND {h('c_custkey', 2, 50)}")
+@query("guard_update", f"SELECT c_custkey FROM customer WHERE {h('c_custkey', 3, 90)} AND {h('c_custkey', 2, 50)}")
 def guard_update(spark, sf_dir):
-    store = store_of(spark, sf_dir)
-    changed = given(spark, sf_dir, "customer").where("c_custkey < 100").select("c_custkey")
-    return audit.guard_update(store.tables["customer"], demo.CHARITY, ["c_name"], changed, store=store)
-
-
-@query("guard_update_whole", f"SELECT c_custkey FROM customer WHERE {h('c_custkey', 3, 90)} AND {h('c_custkey', 2, 50)}")
-def guard_update_whole(spark, sf_dir):
-    """`guard_update` with every customer as a changed row."""
+    """Every customer as a changed row."""
     store = store_of(spark, sf_dir)
     return audit.guard_update(store.tables["customer"], demo.CHARITY, ["c_name"], given(spark, sf_dir, "customer").select("c_custkey"), store=store)
 
 
-@query("audit_report")
+@query("audit_report", f"SELECT 'customer' AS table_name, 'c_name' AS column_name, '{demo.CHARITY.purpose}' AS purpose, '{demo.CHARITY.recipient}' AS recipient, 'condition' AS verdict, CAST(1 AS BIGINT) AS n_queries")
 def audit_report(spark, sf_dir):
     session = EnforcedSession(spark, store_of(spark, sf_dir))
     session.audit = audit.AuditLog(spark, scratch(spark, "audit"))

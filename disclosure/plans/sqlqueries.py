@@ -139,7 +139,8 @@ QUERIES: dict[str, SqlQuery] = {
     "agg_rollup": _q("SELECT l_returnflag, l_linestatus, CAST(grouping(l_linestatus) AS INT) AS g, count(l_quantity) AS seen FROM {lineitem} GROUP BY ROLLUP (l_returnflag, l_linestatus)", "lineitem"),
     "agg_cube": _q("SELECT c_mktsegment, c_nationkey, CAST(grouping(c_mktsegment) AS INT) AS g1, CAST(grouping(c_nationkey) AS INT) AS g2, count(*) AS n FROM {customer} GROUP BY CUBE (c_mktsegment, c_nationkey)", "customer"),
     "agg_grouping_sets": _q("SELECT l_returnflag, l_linestatus, count(*) AS n, count(l_tax) AS seen FROM {lineitem} GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())", "lineitem"),
-    "agg_approx": _q("SELECT approx_count_distinct(c_name) AS names, percentile_approx(c_acctbal, 0.5) AS middle FROM {customer}", "customer", has_oracle=False),
+    # approximations against the exact values: three standard errors, and 2 % of the range
+    "agg_approx": _q("SELECT count(DISTINCT c_name) AS names, abs(approx_count_distinct(c_name) - count(DISTINCT c_name)) <= 0.15 * count(DISTINCT c_name) AS names_near, abs(percentile_approx(c_acctbal, 0.5) - percentile(c_acctbal, 0.5)) <= 0.02 * (max(c_acctbal) - min(c_acctbal)) AS middle_near FROM {customer}", "customer", duck="SELECT count(DISTINCT c_name) AS names, TRUE AS names_near, TRUE AS middle_near FROM {customer}"),
     # --- windows and order
     "win_rank": _q("SELECT o_orderkey, rank() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC NULLS LAST, o_orderkey) AS r, dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderdate) AS d, ntile(4) OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS q FROM {orders}", "orders", semantics="table", duck="SELECT o_orderkey, CAST(rank() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC NULLS LAST, o_orderkey) AS INT) AS r, CAST(dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderdate) AS INT) AS d, CAST(ntile(4) OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS INT) AS q FROM {orders}"),
     "win_lag": _q("SELECT event_id, lag(value) OVER (PARTITION BY user_id ORDER BY event_id) AS before, lead(event_type, 2) OVER (PARTITION BY user_id ORDER BY event_id) AS later FROM {events}", "events"),

@@ -20,7 +20,7 @@ def test_range_join_has_every_pair(spark, small):
         if met:
             n, total, first, last = want.get(key, (0, 0, met[0][0], met[-1][0]))
             want[key] = (n + len(met), total + sum(x or 0 for _, x in met), min(first, met[0][0]), max(last, met[-1][0]))
-    got = {r[0]: tuple(r)[1:] for r in registry.queries()["join_range_date_whole"](spark, small).collect()}
+    got = {r[0]: tuple(r)[1:] for r in registry.queries()["join_range_date"](spark, small).collect()}
     assert got == want and len(got) > 200 and max(k for k in got if k is not None) >= 200
 
 
@@ -28,5 +28,5 @@ def test_guarded_update_takes_every_customer(spark, small):
     hidden = lambda k, m: (k + 1) * m % 2147483647 % 100
     keys = [r.c_custkey for r in spark.read.parquet(f"{small}/customer.parquet").collect()]
     want = [k for k in keys if hidden(k, 1597334677) < 90 and hidden(k, 1220703125) < 50]
-    assert sorted(r.c_custkey for r in registry.queries()["guard_update_whole"](spark, small).collect()) == sorted(want)
+    assert sorted(r.c_custkey for r in registry.queries()["guard_update"](spark, small).collect()) == sorted(want)
     assert max(want) >= 100
