@@ -29,6 +29,12 @@ def choice(key: str, i: int, percent: int) -> Column:
     return F.when(F.expr(choice_sql(key, i, percent)), 1).otherwise(0)
 
 
+def choice_share(name: str) -> float:
+    """Share of the donors that take a choice of the benchmark relation with eight choices."""
+    i = int(name.removeprefix("choice_"))
+    return {5: 10, 6: 10, 7: 50}.get(i, PERCENT[i % 5]) / 100
+
+
 def wide_choices(df: DataFrame, key: str, n: int) -> DataFrame:
     """`n` choice columns choice_0.. of the five percentages in turn."""
     return df.withColumns({f"choice_{i}": choice(key, i, PERCENT[i % 5]) for i in range(n)})
