@@ -199,7 +199,23 @@ def drop_leaks(docs: DataFrame, tests: DataFrame, id_col: str = "doc_id", text_c
 
 def op7_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every (document, benchmark item) pair where a passage of the item stands in the document."""
-    return find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
-
-
-SQL: dict[str, str] = {}
+    return find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("n_hits")
+
+
+SQL = {
+    # without seeds: every pair of places where a document and an item have the same word
+    "op7_decontaminate": r"""
+WITH said AS (SELECT doc_id, regexp_extract_all(lower(text), '[\p{L}\p{N}]+') AS w FROM documents),
+asked AS (SELECT item_id, regexp_extract_all(lower(text), '[\p{L}\p{N}]+') AS w FROM benchmark),
+items AS (SELECT item_id, w, len(w) AS n, least(20, len(w)) AS width FROM asked WHERE len(w) > 0),
+own AS (SELECT item_id, n, width, unnest(w) AS word, generate_subscripts(w, 1) AS place FROM items),
+placed AS (SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS place FROM said),
+met AS (SELECT p.doc_id, o.item_id, o.n, o.width, p.place - o.place AS shift, o.place - 1 AS i FROM placed p JOIN own o ON p.word = o.word),
+likely AS (SELECT doc_id, item_id, shift FROM met GROUP BY doc_id, item_id, shift, width HAVING count(*) * 5 >= width * 4),
+inside AS (SELECT m.doc_id, m.item_id, m.n, m.width, m.shift, unnest(generate_series(greatest(0, m.i - m.width + 1), least(m.i, m.n - m.width))) AS start
+           FROM met m JOIN likely l ON m.doc_id = l.doc_id AND m.item_id = l.item_id AND m.shift = l.shift),
+counted AS (SELECT doc_id, item_id, width, shift, start, count(*) AS matched FROM inside GROUP BY ALL),
+ranked AS (SELECT *, row_number() OVER (PARTITION BY doc_id, item_id ORDER BY matched DESC, shift) AS k FROM counted WHERE matched * 5 >= width * 4)
+SELECT doc_id, item_id, CAST(matched AS INT) AS matched_words, CAST(width AS INT) AS window_words, CAST(shift AS INT) AS shift FROM ranked WHERE k = 1
+""",
+}

@@ -514,4 +514,25 @@ def op1_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents"))
 
 
-SQL: dict[str, str] = {}
+SQL = {
+    "op1_repeats": """
+WITH raw AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+bytes AS (SELECT doc_id, h, length(h) // 2 AS n FROM raw),
+starts AS (SELECT doc_id, unnest(generate_series(0, n - 50)) AS i FROM bytes WHERE n >= 50),
+windows AS (SELECT s.doc_id, s.i, substr(b.h, CAST(2 * s.i + 1 AS BIGINT), 100) AS w FROM starts s JOIN bytes b ON s.doc_id = b.doc_id),
+firsts AS (SELECT w, min(doc_id) AS first FROM windows GROUP BY w),
+later AS (SELECT x.doc_id, x.i FROM windows x JOIN firsts f ON x.w = f.w WHERE f.first < x.doc_id),
+marked AS (SELECT doc_id, i, CASE WHEN i <= lag(i) OVER (PARTITION BY doc_id ORDER BY i) + 50 THEN 0 ELSE 1 END AS fresh FROM later),
+numbered AS (SELECT doc_id, i, sum(fresh) OVER (PARTITION BY doc_id ORDER BY i ROWS UNBOUNDED PRECEDING) AS k FROM marked),
+spans AS (SELECT doc_id, k, min(i) AS a, max(i) + 50 AS b FROM numbered GROUP BY doc_id, k),
+gaps AS (
+  SELECT s.doc_id, s.a, substr(d.h, CAST(2 * coalesce(lag(s.b) OVER (PARTITION BY s.doc_id ORDER BY s.a), 0) + 1 AS BIGINT),
+         CAST(2 * (s.a - coalesce(lag(s.b) OVER (PARTITION BY s.doc_id ORDER BY s.a), 0)) AS BIGINT)) AS part
+  FROM spans s JOIN bytes d ON s.doc_id = d.doc_id),
+heads AS (SELECT doc_id, string_agg(part, '' ORDER BY a) AS kept FROM gaps GROUP BY doc_id),
+cut AS (SELECT doc_id, count(*) AS n_spans, sum(b - a) AS n_removed, max(b) AS stop FROM spans GROUP BY doc_id)
+SELECT d.doc_id, CAST(d.n AS BIGINT) AS n_bytes, CAST(coalesce(c.n_removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(c.n_spans, 0) AS BIGINT) AS n_spans,
+       sha256(unhex(coalesce(e.kept, '') || substr(d.h, CAST(2 * coalesce(c.stop, 0) + 1 AS BIGINT)))) AS kept_sha256
+FROM bytes d LEFT JOIN cut c ON d.doc_id = c.doc_id LEFT JOIN heads e ON d.doc_id = e.doc_id
+""",
+}
