@@ -52,7 +52,9 @@ class EnforcedSession:
     "query"; `mode` of query semantics is "definition", "prefilter" or "auto". `rewrite` is "case",
     "outer", "view" (the conditional projection, built once a policy version by `Views`), or "auto"
     (the planner's choice for each query, from the `facts` known of each table). `pull` adds
-    pulled-out comparisons to the scans. `resolver` names the application, or the principal, of a
+    pulled-out comparisons to the scans. With `barrier` "auto", masks also hold the row filter where
+    choices lie outside the row, or where the query's tests do more than compare columns, so that no
+    order of evaluation shows a hidden row. `resolver` names the application, or the principal, of a
     query that names neither. Statements that do more than read, and tables that are not
     registered, are refused before anything runs.
     """
@@ -95,7 +97,9 @@ class EnforcedSession:
         for name in self._relations(session, text):
             self._shadow(session, views, policy_id, who, name)
         out = self._checked(session.sql(text), views)
-        if self.rewrite == "outer" and self.semantics == "table":
+        if self.semantics == "table" and self.barrier == "auto" and not lineage.predicates_are_plain(out):
+            out = self._shut(session, text, policy_id, who)
+        elif self.rewrite == "outer" and self.semantics == "table":
             out = self._pruned(session, text, out, policy_id, who)
         elif self.pull:
             out = self._pulled(session, text, out, policy_id, who)
@@ -242,6 +246,13 @@ class EnforcedSession:
         if not words or ";" in words[:-1]:
             raise PolicyError("one statement at a time")
 
+    def _shut(self, session: SparkSession, text: str, policy_id: str, who: Principal) -> DataFrame:
+        """The query over tables whose masks also hold the row filter, for tests that throw or run code of the user's."""
+        other = self._twin(session)
+        for name in self._relations(session, text):
+            self._protected(other, policy_id, who, self._registered(name), barrier=True).createOrReplaceTempView(name)
+        return other.sql(text)
+
     def _pruned(self, session: SparkSession, text: str, whole: DataFrame, policy_id: str, who: Principal) -> DataFrame:
         """The query again over outer joins of only those categories that it uses anywhere; other columns are null and unread."""
         used = lineage.used_columns(whole, set(self.store.tables))

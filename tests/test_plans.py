@@ -44,6 +44,53 @@ def test_no_shuffle_and_pushed_key_filter(stored):
     assert "Exchange" not in plan and "EqualTo(identity_choice,1)" in plan
 
 
+@pytest.mark.parametrize("kind", ["division", "raise_error", "python", "cast"])
+def test_a_predicate_never_meets_a_hidden_row(spark, stored, kind):
+    """The row filter stands before the user's conjuncts, so code that throws or tells sees shown rows only."""
+    from pyspark.sql.functions import udf
+
+    table = stored.tables["t"]
+    hidden = table.source(spark).where("identity_choice = 0 and commercial_choice = 1").agg({"price": "min"}).first()[0]
+    shown = protect(table, WHO, store=stored)
+    assert shown.where(f"price = {hidden}").count() == 0
+
+    def tells(value):
+        if value == hidden:
+            raise ValueError("a hidden row was seen")
+        return True
+
+    test = {
+        "division": f"1 / (price - {hidden}) is not null", "raise_error": f"case when price = {hidden} then raise_error('seen') else true end",
+        "cast": f"cast(case when price = {hidden} then 'x' else '1' end as int) = 1", "python": udf(tells, "boolean")("price"),
+    }[kind]
+    got = shown.where(test)
+    want = shown.count() if kind != "division" else shown.where("price is not null").count()
+    assert got.count() == want
+    plan = measures.physical_plan(got)
+    if kind == "python":
+        assert "identity_choice" in plan[plan.index("EvalPython") :]  # the filter lies below the step that runs the function
+    else:
+        line = next(x for x in plan.splitlines() if "Filter (" in x)
+        assert line.index("identity_choice") < line.index("price")
+
+
+@pytest.mark.parametrize(("text", "shut"), [
+    ("select o_orderkey from t where price > 5 and o_custkey in (1, 2)", False), ("select price + 1 p from t where o_orderkey < 100", False), ("select o_custkey, sum(price) s from t group by o_custkey having sum(price) > 10", False),
+    ("select o_orderkey from t where 1 / price > 0", True), ("select * from (select 100 / price y from t) where y > 2", True), ("select a.o_orderkey from t a join t b on a.price % 7 = b.price", True),
+    ("select o_orderkey from t where o_orderkey in (select cast(o_orderkey as int) from t where cast(price as string) like '1%')", True), ("with c as (select price / 2 h from t) select h from c where h > 1", True),
+])
+@pytest.mark.parametrize("rewrite", ["case", "outer", "view"])
+def test_masks_hold_the_row_filter_under_other_tests(spark, stored, text, shut, rewrite):
+    got, want = EnforcedSession(spark, stored, rewrite=rewrite).sql(text, principal=WHO), EnforcedSession(spark, stored, barrier=False).sql(text, principal=WHO)
+    from disclosure import lineage
+
+    assert lineage.predicates_are_plain(want) is not shut
+    assert measures.leak_report(got, want) == {"leaked": 0, "suppressed": 0}
+    inner = EnforcedSession(spark, stored)
+    analysed = inner.sql(text, principal=WHO)._jdf.queryExecution().analyzed().toString()
+    assert ("identity_choice" in analysed.split("CASE WHEN", 1)[1].split("THEN", 1)[0]) or not shut
+
+
 def test_disjunction_is_pushed(stored):
     plan = measures.physical_plan(projection(stored.tables["t"], WHO, ["price", "o_custkey"], store=stored, mode="prefilter"))
     assert "Or(EqualTo(commercial_choice,1),EqualTo(link_choice,1))" in plan
