@@ -27,25 +27,25 @@ def elapsed(df: DataFrame, runs: int = 6, drop: int = 1, sink: str = "noop") ->
     return mean(took[drop:])
 
 
-def _stages(spark: SparkSession) -> dict[tuple[int, int], tuple[float, int, int, int, int]]:
+def _stages(spark: SparkSession) -> dict[tuple[int, int], tuple[float, int, int, int]]:
     store = spark.sparkContext._jsc.sc().statusStore()
     out = {}
     gateway = spark.sparkContext._gateway
     listed = store.stageList(gateway.jvm.java.util.ArrayList(), False, False, gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList())
     for i in range(listed.size()):
         s = listed.apply(i)
-        out[(s.stageId(), s.attemptId())] = (s.executorCpuTime() / 1e9, s.inputRecords(), s.inputBytes(), s.shuffleWriteBytes(), s.outputRecords())
+        out[(s.stageId(), s.attemptId())] = (s.executorCpuTime() / 1e9, s.inputRecords(), s.inputBytes(), s.shuffleWriteBytes())
     return out
 
 
 def io(df: DataFrame) -> dict[str, float]:
-    """CPU seconds of the executors, records and bytes read, bytes shuffled and records returned by one run."""
+    """CPU seconds of the executors, records and bytes read, and bytes shuffled by one run (G2, G5); records returned (G8) by a count after it."""
     spark = df.sparkSession
     before = _stages(spark)
     run(df)
     spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(10_000)
     new = [v for k, v in _stages(spark).items() if k not in before]
-    return {name: sum(v[i] for v in new) for i, name in enumerate(("cpu_s", "records_read", "bytes_read", "shuffle_bytes", "records_returned"))}
+    return {name: sum(v[i] for v in new) for i, name in enumerate(("cpu_s", "records_read", "bytes_read", "shuffle_bytes"))} | {"records_returned": df.count()}
 
 
 def cpu_seconds(df: DataFrame) -> float:
