@@ -67,7 +67,7 @@ def released_shuffles(spark: SparkSession):
 
 
 #: Bytes of an Arrow batch between Spark and Python workers.
-BATCH_BYTES = 8 << 20
+BATCH_BYTES = 2 << 20
 
 
 def batched(df: DataFrame, function: Callable, schema) -> DataFrame:

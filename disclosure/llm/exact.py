@@ -17,7 +17,7 @@ from disclosure.llm.common import batched, join_groups, materialise, numbered, p
 #: Bytes of a block.
 BLOCK = 8192
 #: Bytes of distinct blocks that a worker holds to send copies of a block once.
-FLUSH = 32 << 20
+FLUSH = 8 << 20
 #: A name is level, partition and rank in this many bits for each of the last two.
 RANK_BITS, PART_BITS = 34, 22
 

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
-from functools import lru_cache
+from functools import cached_property, lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -49,19 +49,27 @@ class ByteTokenizer:
 
     def __init__(self, path: str | None = None, ranks: str | None = None):
         import base64
+        import json
 
         from disclosure import _tokenizer_assets
         import tiktoken
-        from tokenizers import Tokenizer
 
-        self._exact = Tokenizer.from_file(path or _tokenizer_assets.path("byte_bpe_50k.json"))
-        self._special = [t.content for t in self._exact.get_added_tokens_decoder().values()]
+        self._path = path or _tokenizer_assets.path("byte_bpe_50k.json")
+        with open(self._path, encoding="utf-8") as f:
+            self._special = [t["content"] for t in json.load(f)["added_tokens"]]
         self._fast = None
         if path is None or ranks is not None:
             with open(ranks or _tokenizer_assets.path("byte_bpe_50k.tiktoken"), "rb") as f:
                 known = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
             self._fast = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=known, special_tokens={})
 
+    @cached_property
+    def _exact(self):
+        """The tokenizer file itself, read when a text first needs it."""
+        from tokenizers import Tokenizer
+
+        return Tokenizer.from_file(self._path)
+
     def __call__(self, text: str) -> list[int]:
         if self._fast is None or any(s in text for s in self._special):
             return self._exact.encode(text, add_special_tokens=False).ids
