@@ -54,19 +54,19 @@ class EnforcedSession:
     (the planner's choice for each query, from the `facts` known of each table). `pull` adds
     pulled-out comparisons to the scans. With `barrier` "auto", masks also hold the row filter where
     choices lie outside the row, or where the query's tests do more than compare columns, so that no
-    order of evaluation shows a hidden row. `resolver` names the application, or the principal, of a
+    order of evaluation shows a hidden row. `principal_resolver` names the application, or the principal, of a
     query that names neither. Statements that do more than read, and tables that are not
     registered, are refused before anything runs.
     """
 
     def __init__(
         self, spark: SparkSession, store: MetadataStore, *, semantics: str = "table", rewrite: str = "case", mode: str = "definition", pull: bool = False, empty_projection: str = "all",
-        barrier: bool | str = "auto", placeholder: str = "null", facts: dict[str, planner.TableFacts] | None = None, resolver: Callable[[], str | Principal] | None = None,
+        barrier: bool | str = "auto", placeholder: str = "null", facts: dict[str, planner.TableFacts] | None = None, principal_resolver: Callable[[], str | Principal] | None = None,
     ):
         if semantics not in ("strict", "table", "query") or rewrite not in ("case", "outer", "view", "auto") or mode not in ("definition", "prefilter", "auto"):
             raise ValueError("unknown semantics, rewrite or mode")
         self.spark, self.store, self.semantics, self.rewrite, self.mode = spark, store, semantics, rewrite, mode
-        self.facts, self.resolver = {k.lower(): v for k, v in (facts or {}).items()}, resolver
+        self.facts, self.principal_resolver = {k.lower(): v for k, v in (facts or {}).items()}, principal_resolver
         self._views = Views(store, spark)
         self.pull, self.empty_projection, self.barrier, self.placeholder = pull, empty_projection, barrier, placeholder
         self._sessions: dict[tuple, tuple[SparkSession, set[str]]] = {}
@@ -75,8 +75,8 @@ class EnforcedSession:
     # --- principals
 
     def _who(self, app: str | None, principal: Principal | None) -> tuple[str, Principal]:
-        if app is None and principal is None and self.resolver is not None:
-            found = self.resolver()
+        if app is None and principal is None and self.principal_resolver is not None:
+            found = self.principal_resolver()
             app, principal = (None, found) if isinstance(found, Principal) else (found, None)
         if app is not None:
             return self.store.principal_of(app)

@@ -1,6 +1,7 @@
 """Nested masks, SQL helpers, layouts on disk, audit, and the driver contract."""
 
 import json
+from types import SimpleNamespace
 
 import pytest
 from pyspark.errors import ParseException
@@ -12,7 +13,7 @@ from disclosure.masks import mask, mask_field, mask_json_key
 from disclosure.model import PolicyError
 from disclosure.plans.sqlqueries import enforced, store_of
 from disclosure.session import EnforcedSession
-from disclosure.sources import read_any, write_any
+from disclosure.sources import read_any, shared_root, write_any
 
 
 def test_nested_masks(spark):
@@ -155,7 +156,7 @@ def test_names_in_scope(spark, small):
 
 def test_principals_from_elsewhere(spark, small):
     who = {"now": "charity_app"}
-    session = EnforcedSession(spark, store_of(spark, small), resolver=lambda: who["now"])
+    session = EnforcedSession(spark, store_of(spark, small), principal_resolver=lambda: who["now"])
     got = session.sql("select c_name from customer")
     assert measures.leak_report(got, enforced(spark, small).sql("select c_name from customer", app="charity_app")) == {"leaked": 0, "suppressed": 0}
     who["now"] = demo.CHARITY
@@ -181,6 +182,12 @@ def test_rewrites_of_the_session_agree(spark, small, rewrite):
     assert measures.leak_report(got, want) == {"leaked": 0, "suppressed": 0}
 
 
+def test_an_unnamed_folder_is_an_error_on_a_cluster():
+    conf, context = SimpleNamespace(get=lambda *_: None), SimpleNamespace(getCheckpointDir=lambda: None, master="yarn")
+    with pytest.raises(RuntimeError, match="spark.checkpoint.dir"):
+        shared_root(SimpleNamespace(conf=conf, sparkContext=context))
+
+
 def test_contract(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
