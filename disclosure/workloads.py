@@ -141,12 +141,13 @@ def w11(spark: SparkSession, sf_dir: str, k: int) -> DataFrame:
 
 
 def _timed(workload: str, variant: str, point: str, df: DataFrame, runs: int, note: str | None = None) -> list[tuple]:
-    """One row a run: seconds; in the last, measured by a run of its own, CPU seconds and what was read and returned."""
+    """One row a run: seconds; in the last, measured by runs of their own, CPU seconds, what was read, and for W4 what was returned."""
     rows = []
     for i in range(runs):
         at = measures.elapsed(df, runs=1, drop=0)
-        facts = measures.io(df) if i == runs - 1 else {"cpu_s": 0.0, "records_read": 0, "bytes_read": 0, "records_returned": 0}
-        rows.append((workload, variant, point, i, at, float(facts["cpu_s"]), int(facts["records_read"]), int(facts["bytes_read"]), int(facts["records_returned"]), note))
+        facts = measures.io(df) if i == runs - 1 else {"cpu_s": 0.0, "records_read": 0, "bytes_read": 0}
+        returned = df.count() if i == runs - 1 and workload == "W4" else 0
+        rows.append((workload, variant, point, i, at, float(facts["cpu_s"]), int(facts["records_read"]), int(facts["bytes_read"]), returned, note))
     return rows
 
 
@@ -240,7 +241,7 @@ def rewrite_grid(spark: SparkSession, sf_dir: str, folder: str, copies: int = 7,
             s, t = bench_store(spark, pairs, paired(a, b), hidden)
             rows += _timed("W6", "case", f"{a},{b}", projection(t, WHO, wanted, store=s, mode="prefilter"), runs)
             rows += _timed("W6", "outer", f"{a},{b}", protect_query(t, WHO, store=s, projected=wanted), runs)
-            if a * b <= 100:  # nested loops compare every pair of visible rows
+            if a <= b and a * b <= 100:  # nested loops compare every pair of visible rows
                 s, t = bench_store(spark, small, paired(a, b), hidden)
                 rows += _timed("W6", "outer by OR", f"{a},{b}", protect_query(t, WHO, store=s, projected=wanted, key_match="any"), runs, f"{rows_small} rows")
     by_value = _written(spark, plain(spark), f"{folder}/by_value", ["unique1"])
