@@ -6,7 +6,7 @@ import corpus_pipeline
 from test_operators import EDGE, ascii_lower, brute_leaks
 from test_resemblance import brute_shingles
 
-from disclosure.llm import pack
+from disclosure.llm import exact, pack, resemblance, simhash
 
 
 def brute_near(rows):
@@ -72,7 +72,7 @@ def test_odd_rows(spark, small):
     check(spark, spark.createDataFrame([(*r, 1.0) for r in rows], "doc_id long, text string, lang string, source string, n_chars long, score double"), small, tests)
 
 
-CLASH = ["__id", "__mark", "__key", "key", "gone_id", "c0", "lang_pred", "score", "languages", "TEXT"]
+CLASH = ["__id", "__mark", "__key", "key", "gone_id", "c0", "lang_pred", "score", "languages"]
 
 
 def test_clashing_names(spark, small):
@@ -81,10 +81,17 @@ def test_clashing_names(spark, small):
     schema = "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"{c} string" for c in CLASH)
     docs = spark.createDataFrame(rows, schema)
     check(spark, docs, small, tests)
-    kept = corpus_pipeline.materialise(docs.select(*[docs.columns[i] for i in range(14)]), "t")
+    kept = docs
     for _, stage in corpus_pipeline.STAGES[:-1]:
         kept = corpus_pipeline.materialise(stage(spark, kept, small), "t")
-        assert all(r in {tuple(x[:14]) for x in rows} for r in map(tuple, kept.collect()))
+        assert {tuple(r) for r in kept.collect()} <= set(rows)
+
+
+def test_names_that_differ_in_case(spark):
+    docs = spark.createDataFrame([(1, "a b", "x", 1), (2, "A b", "y", 2), (3, None, "z", 3)], "doc_id long, text string, TEXT string, DOC_ID int")
+    for drop in (exact.drop_copies, resemblance.drop_alike, simhash.drop_near_copies):
+        out = drop(docs)
+        assert out.columns == docs.columns and {r[2] for r in out.collect()} == ({"y", "z"} if drop is exact.drop_copies else {"x", "z"})
 
 
 def test_empty(spark, small):
