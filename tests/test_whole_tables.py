@@ -30,3 +30,22 @@ def test_guarded_update_takes_every_customer(spark, small):
     want = [k for k in keys if hidden(k, 1597334677) < 90 and hidden(k, 1220703125) < 50]
     assert sorted(r.c_custkey for r in registry.queries()["guard_update"](spark, small).collect()) == sorted(want)
     assert max(want) >= 100
+
+
+def test_range_join_sees_each_instant_once(spark, tmp_path):
+    """Work follows pairs of instants: many rows of one day are totalled before they meet (ten thousand million pairs here)."""
+    day = "timestamp_ntz '1999-01-02 00:00:00'"
+    tables = {"orders": (f"id o_orderkey, id o_custkey, 'F' o_orderstatus, 1D o_totalprice, {day} o_orderdate, '1' o_orderpriority", 50_000), "lineitem": (f"id l_orderkey, id l_partkey, id l_suppkey, cast(id % 7 as int) l_linenumber, 1D l_quantity, 1D l_extendedprice, 0D l_discount, 0D l_tax, 'A' l_returnflag, 'F' l_linestatus, {day} l_shipdate", 200_000)}
+    for name in ("customer", "events", "conversations", "documents", "embeddings", "pages", "part", "supplier", "nation", "region", "benchmark", "labels"):
+        (tmp_path / f"{name}.parquet").symlink_to(f"/root/testdata/sf0.001/{name}.parquet")
+    for name, (columns, n) in tables.items():
+        spark.range(n).selectExpr(*columns.split(", ")).write.parquet(str(tmp_path / f"{name}.parquet"))
+    df = registry.queries()["join_range_date"](spark, str(tmp_path))
+    assert "Aggregate [l_shipdate" in df._jdf.queryExecution().optimizedPlan().toString()  # else this test would run for minutes
+    rows = df.collect()
+    hidden = lambda k: (k + 1) * 1597334677 % 2147483647 % 100 >= 90
+    shown = [k for k in range(50_000) if not hidden(k)]
+    each = (200_000, sum(i % 7 for i in range(200_000)))
+    want = dict.fromkeys(shown, each)
+    want[None] = tuple(x * (50_000 - len(shown)) for x in each)
+    assert {r[0]: (r.pairs, r.numbers) for r in rows} == want
