@@ -1,9 +1,11 @@
-"""Near-duplicate removal by similarity of word shingles: banded minima find candidates, whole shingle sets decide."""
+"""Near-duplicate removal by similarity of word shingles: wide SimHash fingerprints find candidates, whole shingle sets decide."""
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from fractions import Fraction
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -12,19 +14,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from disclosure.llm.common import BROADCAST_KEYS, batched, join_groups, materialise, picked
-from disclosure.llm.simhash import components, drop_all_but_first
+from disclosure.llm.simhash import components, drop_all_but_first, wide_keys, wide_links, wide_prints
 
 #: Words of a shingle, and the least share of all shingles of two texts that both must have.
 WORDS, SIMILARITY = 5, Fraction(4, 5)
-#: Two texts are compared where all minima of one band agree: a pair at 0.8 is missed once in 20,000, above it less.
-BANDS, ROWS = 25, 5
+#: Sets of up to so many shingles are also indexed by shingles, since few votes make fingerprints coarse.
+FEW = 10
 #: Texts, and bytes of shingle sets, of one block; larger groups are dealt out in pairs of blocks.
 BLOCK, BLOCK_BYTES = 2000, 16 << 20
 SEED = 42
-_CHUNK = 2048
-_TURN = np.random.default_rng(SEED).integers(0, 1 << 64, BANDS * ROWS, dtype=np.uint64, endpoint=False) | np.uint64(1)
 _STEP, _MIX, _MIX2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
-_SKETCH = pa.schema([("doc_id", pa.int64()), ("mark", pa.int64()), ("node", pa.int64()), ("bands", pa.list_(pa.int64()))])
+_SKETCH = pa.schema([("doc_id", pa.int64()), ("mark", pa.int64()), ("node", pa.int64()), ("prints", pa.binary()), ("few", pa.list_(pa.int64()))])
 _SET = pa.schema([("component", pa.int64()), ("node", pa.int64()), ("shingles", pa.binary())])
 _LINK = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
@@ -45,24 +45,29 @@ def shingle_set(raw: bytes, width: int = WORDS) -> np.ndarray:
 
 
 def band_keys(shingles: np.ndarray) -> np.ndarray:
-    """One key a band: the least value of the set under each of the band's multipliers. An empty set has none."""
-    if not len(shingles):
-        return np.zeros(0, np.int64)
-    least = np.full(BANDS * ROWS, np.iinfo(np.uint64).max, np.uint64)
-    for at in range(0, len(shingles), _CHUNK):
-        least = np.minimum(least, (shingles[at : at + _CHUNK, None] * _TURN).min(0))
-    return np.array([xxhash.xxh64_intdigest(b.tobytes(), i) for i, b in enumerate(least.reshape(BANDS, ROWS))], np.uint64).view(np.int64)
+    """The posting lists of a set in the byte index of its fingerprints. An empty set has none."""
+    return wide_keys(wide_prints(shingles))[0] if len(shingles) else np.zeros(0, np.int32)
+
+
+def few_keys(shingles: np.ndarray, similarity: Fraction = SIMILARITY) -> np.ndarray:
+    """Of a set of up to FEW shingles, the least ones, of which any set that is similar enough shares one."""
+    n = len(shingles) if len(shingles) <= FEW else 0
+    return shingles[: n - math.ceil(similarity * n) + 1 if n else 0].view(np.int64)
 
 
 def _raw(text) -> bytes:
     return text.as_buffer().to_pybytes() if text.is_valid else b""
 
 
-def _sketches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        sets = [shingle_set(_raw(t)) for t in batch.column(2)]
-        nodes = np.array([xxhash.xxh64_intdigest(s.tobytes(), SEED) for s in sets], np.uint64).view(np.int64)
-        yield pa.record_batch([batch.column(0), batch.column(1), pa.array(nodes), pa.array([band_keys(s) for s in sets], pa.list_(pa.int64()))], schema=_SKETCH)
+def _sketches(similarity: Fraction):
+    def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [shingle_set(_raw(t)) for t in batch.column(2)]
+            nodes = np.array([xxhash.xxh64_intdigest(s.tobytes(), SEED) for s in sets], np.uint64).view(np.int64)
+            prints = pa.array([wide_prints(s).tobytes() if len(s) else None for s in sets], pa.binary())
+            yield pa.record_batch([batch.column(0), batch.column(1), pa.array(nodes), prints, pa.array([few_keys(s, similarity) for s in sets], pa.list_(pa.int64()))], schema=_SKETCH)
+
+    return sketch
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -106,12 +111,12 @@ def alike(sets: list[np.ndarray], side: np.ndarray, similarity: Fraction = SIMIL
     return out
 
 
-def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _verify(batches: Iterator[pa.RecordBatch], similarity: Fraction = SIMILARITY) -> Iterator[pa.RecordBatch]:
     """Links of each group of rows (component, i, j, node, side, shingles), which come sorted by group."""
     now, nodes, sides, sets = None, [], [], []
 
     def done():
-        pairs = [(nodes[x], nodes[y]) for x, y in alike(sets, np.array(sides))] if len(sets) > 1 else []
+        pairs = [(nodes[x], nodes[y]) for x, y in alike(sets, np.array(sides), similarity)] if len(sets) > 1 else []
         return pa.record_batch([pa.array([a for a, _ in pairs], pa.int64()), pa.array([b for _, b in pairs], pa.int64())], schema=_LINK)
 
     for batch in batches:
@@ -129,17 +134,18 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _candidates(sketch: DataFrame) -> DataFrame:
-    """(node, component) of all nodes that share a band with another, chained over bands."""
-    nodes = materialise(sketch.select("node", "bands").dropDuplicates(["node"]), "nodes")
-    postings = nodes.select("node", F.explode("bands").alias("band"))
-    crowded = postings.groupBy("band").agg(F.min("node").alias("least"), F.max("node").alias("most"), F.count("*").alias("n"))
-    crowded = materialise(crowded.where("least < most").select("band", "least", "n"), "crowded-bands")
-    met = join_groups(postings, crowded, "band", "n", BANDS * nodes.count())
-    found = components(met.where("node <> least").select(F.col("node").alias("a"), F.col("least").alias("b")))
+    """(node, component) of all nodes that the byte index, or a least shingle of few, ties to another, chained."""
+    nodes = materialise(sketch.select("node", "prints", "few").dropDuplicates(["node"]), "nodes")
+    found = wide_links(nodes.where("prints is not null"))
+    postings = nodes.select("node", F.explode("few").alias("least"))
+    crowded = postings.groupBy("least").agg(F.min("node").alias("first"), F.max("node").alias("last"), F.count("*").alias("n"))
+    crowded = materialise(crowded.where("first < last").select("least", "first", "n"), "crowded-shingles")
+    met = join_groups(postings, crowded, "least", "n", FEW * nodes.count())
+    found = components(found.unionByName(met.where("node <> first").select(F.col("node").alias("a"), F.col("first").alias("b"))))
     return found.unionByName(found.select(F.col("component").alias("node"), "component").distinct())
 
 
-def links(sets: DataFrame) -> DataFrame:
+def links(sets: DataFrame, similarity: Fraction = SIMILARITY) -> DataFrame:
     """Links (a, b) between the nodes of `sets(component, node, shingles)` of one component that are alike."""
     blocks = F.ceil(F.greatest(F.count("*") / F.lit(BLOCK), F.sum(F.length("shingles")) / F.lit(BLOCK_BYTES))).cast("int")
     sizes = materialise(sets.groupBy("component").agg(blocks.alias("blocks"), F.count("*").alias("n")), "component-sizes")
@@ -149,20 +155,21 @@ def links(sets: DataFrame) -> DataFrame:
     # the two blocks of a pair meet in one group: side -1 and 1; a block with itself has side 0
     dealt = dealt.select("component", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "node", F.signum(F.col("own") - F.col("other")).cast("int").alias("side"), "shingles")
     dealt = dealt.repartition("component", "i", "j").sortWithinPartitions("component", "i", "j")
-    return batched(dealt, _verify, "a long, b long")
+    return batched(dealt, partial(_verify, similarity=similarity), "a long, b long")
 
 
-def drop_alike(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """`docs` with one row of each component of texts that share 0.8 of their five-word shingles.
+def drop_alike(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: Fraction = SIMILARITY) -> DataFrame:
+    """`docs` with one row of each component of texts that share `similarity` (0.8) of their five-word shingles.
 
     The row with the smallest id stays (nulls last), then the smallest text hash; rows that agree in
-    id and text stay or go together. Texts without words, and null texts, are alike. Candidates
-    share a band of minima; their whole shingle sets are compared, so no pair under 0.8 is linked.
+    id and text stay or go together. Texts without words, and null texts, are alike. Candidates come
+    from the positional byte index over SimHash fingerprints, whose width is set for 0.8 and above;
+    their whole shingle sets are compared, so no pair under `similarity` is linked.
     Texts of any length are sketched whole; an empty table stays empty; all columns come out as
     they went in, whatever their names.
     """
     keyed = picked(docs, doc_id=id_col, text=text_col).select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("mark"), F.col("text").cast("binary"))
-    sketch = materialise(batched(keyed, _sketches, "doc_id long, mark long, node long, bands array<long>"), "sketches")
+    sketch = materialise(batched(keyed, _sketches(similarity), "doc_id long, mark long, node long, prints binary, few array<long>"), "sketches")
     near = materialise(_candidates(sketch), "candidates")
     one = sketch.join(near, "node").groupBy("component", "node").agg(F.min(F.struct("doc_id", "mark")).alias("key"))
     one = materialise(one.select("component", "node", F.col("key.doc_id").alias("__id"), F.col("key.mark").alias("__mark")), "members")
@@ -170,7 +177,7 @@ def drop_alike(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
         one = F.broadcast(one)
     texts = keyed.join(one, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("mark") == F.col("__mark"))).select("component", "node", "text")
     sets = materialise(batched(texts, _sets, "component long, node long, shingles binary"), "shingles")
-    found = components(materialise(links(sets), "alike"))
+    found = components(materialise(links(sets, similarity), "alike"))
     nodes = sketch.groupBy("node").agg(F.count("*").alias("copies")).join(found, "node", "left")
     nodes = materialise(nodes.select("node", "copies", F.coalesce("component", "node").alias("c")), "named-nodes")
     grouped = join_groups(sketch.select("doc_id", "mark", "node"), nodes, "node", "copies", sketch.count()).select("c", F.struct(F.col("doc_id").alias("id"), "mark").alias("key"))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from fractions import Fraction
 from itertools import combinations
 
 import numpy as np
@@ -12,12 +13,21 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from disclosure.llm.common import batched, join_groups, materialise, picked, table, without_rows
+from disclosure.llm.common import BROADCAST_KEYS, batched, join_groups, materialise, picked, table, without_rows
 
 SHINGLE, MAX_BITS, SEED = 4, 4, 42
 #: Fingerprints of one posting list that a task compares at once. Longer lists are split by a fourth byte, which
 #: near pairs share too; those still longer are dealt out in pairs of blocks.
 BLOCK = 2000
+#: Wide setting, for similarities at which one fingerprint is too coarse: fingerprints of a set of shingles, bytes of a
+#: group whose position pairs are indexed, and bits of the first two fingerprints in which a pair may differ.
+WIDE, GROUP, WIDE_BITS = 12, 4, 36
+#: Wide posting lists up to this length are compared pair by pair, longer ones are thinned to a forest.
+PAIRWISE = 128
+_SPREAD = np.random.default_rng(SEED).integers(0, 1 << 64, WIDE, dtype=np.uint64, endpoint=False) | np.uint64(1)
+_MIX = np.uint64(0xFF51AFD7ED558CCD)
+_PLACES = np.array([(g + a, g + b) for g in range(0, WIDE * 8, GROUP) for a, b in combinations(range(GROUP), 2)])
+_WIDE = pa.schema([("list", pa.int32()), ("node", pa.int64()), ("lo", pa.int64()), ("hi", pa.int64())])
 _SPACE = re.compile(rb"[\x20\x09-\x0D]+")
 _BITS = np.arange(64, dtype=np.uint64)
 _PRINT = pa.schema([("doc_id", pa.int64()), ("mark", pa.int64()), ("fp", pa.int64())])
@@ -160,6 +170,111 @@ def links(nodes: DataFrame, bits: int = MAX_BITS) -> DataFrame:
     return batched(dealt, _linker(bits), "a long, b long").distinct()
 
 
+def wide_prints(shingles: np.ndarray) -> np.ndarray:
+    """WIDE fingerprints of a set of shingle hashes, each by the majority bits of the hashes mixed in its own way."""
+    total = np.zeros(WIDE * 64, np.int64)
+    for at in range(0, len(shingles), 255):  # sums of up to 255 bits fit a byte
+        h = shingles[at : at + 255, None] * _SPREAD
+        h = (h ^ (h >> np.uint64(32))) * _MIX
+        h ^= h >> np.uint64(32)
+        total += np.add.reduce(np.unpackbits(h.view(np.uint8), axis=1, bitorder="little"), axis=0, dtype=np.uint8)
+    return np.packbits(total * 2 > len(shingles), bitorder="little").view(np.uint64)
+
+
+def wide_keys(prints: np.ndarray) -> np.ndarray:
+    """Posting lists of rows of wide fingerprints: every pair of positions of a group of bytes, with the two bytes there."""
+    own = np.ascontiguousarray(prints).view(np.uint8).reshape(-1, WIDE * 8).astype(np.int32)
+    return np.arange(len(_PLACES), dtype=np.int32) << 16 | own[:, _PLACES[:, 0]] << 8 | own[:, _PLACES[:, 1]]
+
+
+def _wide_postings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for at in range(0, len(batch), 256):
+            some = batch.slice(at, 256)
+            prints = np.frombuffer(b"".join(x.as_buffer().to_pybytes() for x in some.column(1)), np.uint64).reshape(-1, WIDE)
+            n, each = len(_PLACES), [some.column(0).to_numpy(zero_copy_only=False), prints[:, 0].view(np.int64), prints[:, 1].view(np.int64)]
+            yield pa.record_batch([pa.array(wide_keys(prints).ravel()), *[pa.array(np.repeat(x, n)) for x in each]], schema=_WIDE)
+
+
+def _apart(lo: np.ndarray, hi: np.ndarray, x, y) -> np.ndarray:
+    return np.bitwise_count(lo[x] ^ lo[y]) + np.bitwise_count(hi[x] ^ hi[y])
+
+
+def _wide_pairs(starts: np.ndarray, size: np.ndarray, side: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of entries (by place) of one list each that may be near: all of short lists, a forest of long ones."""
+    a, b = [], []
+    short = size <= PAIRWISE
+    first = np.concatenate([np.arange(0)] + [np.repeat(starts[short], size[short])])
+    place = np.arange(len(first)) - np.repeat(np.cumsum(size[short]) - size[short], size[short])
+    left = np.repeat(size[short], size[short]) - place - 1
+    at, d = first + place, 0
+    while len(at):
+        d += 1
+        at, left = at[left >= d], left[left >= d]
+        near = at[_apart(lo, hi, at, at + d) <= WIDE_BITS]
+        near = near[(side[near] == 0) | (side[near] != side[near + d])]
+        a.append(near)
+        b.append(near + d)
+    for g in np.flatnonzero(~short):
+        rest = np.arange(starts[g], starts[g] + size[g])
+        while len(rest):
+            front, rest = [rest[0]], rest[1:]
+            while front and len(rest):
+                x = front.pop()
+                near = _apart(lo, hi, rest, x) <= WIDE_BITS
+                if side[x]:
+                    near &= side[rest] != side[x]
+                found, rest = rest[near], rest[~near]
+                a.append(np.full(len(found), x))
+                b.append(found)
+                front += found.tolist()
+    return (np.concatenate([np.zeros(0, np.int64), *x]) for x in (a, b))
+
+
+def _wide_link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Links of posting lists (list, i, j, node, side, lo, hi), which come sorted by list."""
+    held: list[np.ndarray] | None = None
+
+    def done(cols: list[np.ndarray]) -> pa.RecordBatch:
+        cuts = np.flatnonzero(np.any([c[1:] != c[:-1] for c in cols[:3]], axis=0)) + 1
+        starts = np.concatenate([[0], cuts])
+        a, b = _wide_pairs(starts, np.diff(np.append(starts, len(cols[0]))), cols[4], cols[5].view(np.uint64), cols[6].view(np.uint64))
+        both = np.unique(np.sort(np.stack([cols[3][a], cols[3][b]], 1), 1), axis=0)
+        return pa.record_batch([pa.array(both[:, 0]), pa.array(both[:, 1])], schema=_LINK)
+
+    for batch in batches:
+        cols = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
+        if held is not None:
+            cols = [np.concatenate(x) for x in zip(held, cols, strict=True)]
+        if not len(cols[0]):
+            continue
+        other = np.flatnonzero((cols[0] != cols[0][-1]) | (cols[1] != cols[1][-1]) | (cols[2] != cols[2][-1]))
+        cut = other[-1] + 1 if len(other) else 0
+        held = [c[cut:] for c in cols]
+        if cut:
+            yield done([c[:cut] for c in cols])
+    if held is not None and len(held[0]):
+        yield done(held)
+
+
+def wide_links(nodes: DataFrame) -> DataFrame:
+    """Links (a, b) between `nodes(node, prints)` that share two bytes of a group and are near in their first fingerprints.
+
+    Lists longer than BLOCK are dealt out in pairs of blocks. Links inside a list may be thinned to a
+    forest, so connectedness is that of all. No links where there are no nodes; nodes must be
+    distinct and not null.
+    """
+    postings = batched(nodes.select("node", "prints"), _wide_postings, "list int, node long, lo long, hi long")
+    crowded = materialise(postings.groupBy("list").agg(F.count("*").alias("n")).where(F.col("n") > BLOCK).select("list", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks")), "wide-lists")
+    known = postings.join(F.broadcast(crowded) if crowded.count() <= BROADCAST_KEYS else crowded, "list", "left")
+    block = F.coalesce(F.pmod(F.xxhash64("node"), F.col("blocks")), F.lit(0)).cast("int").alias("own")
+    other = F.explode(F.sequence(F.lit(0), F.coalesce("blocks", F.lit(1)) - 1)).alias("other")
+    dealt = known.select("list", "node", "lo", "hi", block, other)
+    dealt = dealt.select("list", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "node", F.signum(F.col("own") - F.col("other")).cast("int").alias("side"), "lo", "hi")
+    dealt = dealt.repartition("list", "i", "j").sortWithinPartitions("list", "i", "j")
+    return batched(dealt, _wide_link, "a long, b long").distinct()
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, component) of every node in `edges(a, b)`: the smallest node that can be reached.
 
@@ -208,13 +323,20 @@ def _grouped(docs: DataFrame, id_col: str, text_col: str, bits: int) -> DataFram
     return join_groups(prints, named, "fp", "copies", prints.count())
 
 
-def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", bits: int = MAX_BITS) -> DataFrame:
+def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", bits: int = MAX_BITS, similarity: Fraction | None = None) -> DataFrame:
     """`docs` with one row of each component: the one with the smallest id (nulls last), then the smallest text hash.
 
     Rows that agree in id and text stay or go together. Null and empty texts are alike; long texts
     are hashed whole; an empty table stays empty; all columns come out as they went in, whatever
     their names.
+
+    With `similarity`, rows link where they share that much of their five-word shingles: the index
+    is over wide fingerprints, and whole shingle sets decide on what it finds (see `resemblance`).
     """
+    if similarity is not None:
+        from disclosure.llm import resemblance
+
+        return resemblance.drop_alike(docs, id_col, text_col, similarity)
     grouped = _grouped(docs, id_col, text_col, bits).select("c", F.struct(F.col("doc_id").alias("id"), "mark").alias("key"))
     return drop_all_but_first(docs, materialise(grouped, "grouped"), id_col, text_col)
 
