@@ -11,7 +11,7 @@ from disclosure.plans import registry
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
-@pytest.mark.parametrize("name", ["audit_report", "key_forbidden_empty", "meta_categories", "meta_rules", "query_prefilter_forbid", "resolve_categories", "resolve_verdicts"])
+@pytest.mark.parametrize("name", ["audit_report", "key_forbidden_empty", "meta_categories", "meta_rules", "query_prefilter_forbid", "resolve_categories", "resolve_verdicts", "view_map"])
 def test_reads_given_rows(spark, small, name):
     before = measures._stages(spark)
     df = registry.queries()[name](spark, small)
