@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from disclosure.llm.common import BROADCAST_KEYS, batched, join_groups, materialise, picked
-from disclosure.llm.simhash import components, drop_all_but_first, wide_keys, wide_links, wide_prints
+from disclosure.llm.simhash import components, drop_all_but_first, thinned, wide_keys, wide_links, wide_prints
 
 #: Words of a shingle, and the least share of all shingles of two texts that both must have.
 WORDS, SIMILARITY = 5, Fraction(4, 5)
@@ -116,8 +116,12 @@ def _verify(batches: Iterator[pa.RecordBatch], similarity: Fraction = SIMILARITY
     now, nodes, sides, sets = None, [], [], []
 
     def done():
-        pairs = [(nodes[x], nodes[y]) for x, y in alike(sets, np.array(sides), similarity)] if len(sets) > 1 else []
-        return pa.record_batch([pa.array([a for a, _ in pairs], pa.int64()), pa.array([b for _, b in pairs], pa.int64())], schema=_LINK)
+        side, own = np.array(sides), []
+        near = alike(sets, side, similarity) if len(sets) > 1 else []
+        for block in (np.flatnonzero(side == s) for s in (-1, 1) if near):
+            own += [(block[x], block[y]) for x, y in alike([sets[x] for x in block], np.zeros(len(block)), similarity)] if len(block) > 1 else []
+        places = (tuple(np.array(x, np.int64).reshape(-1, 2).T) for x in (near, own))
+        return pa.record_batch([pa.array(x) for x in thinned(np.array(nodes, np.int64), side, *places)], schema=_LINK)
 
     for batch in batches:
         groups = zip(*(batch.column(i).to_pylist() for i in range(5)), strict=True)
@@ -146,7 +150,10 @@ def _candidates(sketch: DataFrame) -> DataFrame:
 
 
 def links(sets: DataFrame, similarity: Fraction = SIMILARITY) -> DataFrame:
-    """Links (a, b) between the nodes of `sets(component, node, shingles)` of one component that are alike."""
+    """Links (a, b) that join the nodes of `sets(component, node, shingles)` of one component that are alike.
+
+    They lead to the smallest node that a pair of blocks joins; see `simhash.thinned`.
+    """
     blocks = F.ceil(F.greatest(F.count("*") / F.lit(BLOCK), F.sum(F.length("shingles")) / F.lit(BLOCK_BYTES))).cast("int")
     sizes = materialise(sets.groupBy("component").agg(blocks.alias("blocks"), F.count("*").alias("n")), "component-sizes")
     dealt = join_groups(sets, sizes, "component", "n", sets.count())

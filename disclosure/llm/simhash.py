@@ -231,16 +231,55 @@ def _wide_pairs(starts: np.ndarray, size: np.ndarray, side: np.ndarray, lo: np.n
     return (np.concatenate([np.zeros(0, np.int64), *x]) for x in (a, b))
 
 
+def stars(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Links that join what `a` and `b` join, each from a node to the smallest that it reaches: fewer than there are nodes."""
+    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = at[: len(a)], at[len(a) :]
+    head = np.arange(len(nodes))
+    while len(x):
+        low, high = np.minimum(head[x], head[y]), np.maximum(head[x], head[y])
+        x, y, low, high = (v[low < high] for v in (x, y, low, high))
+        np.minimum.at(head, high, low)
+        while (head[head] != head).any():
+            head = head[head]
+    far = np.flatnonzero(head != np.arange(len(nodes)))
+    return nodes[far], nodes[head[far]]
+
+
+def thinned(node: np.ndarray, side: np.ndarray, near: tuple, own: tuple) -> tuple[np.ndarray, np.ndarray]:
+    """Stars for the links `near` (by place) of groups of nodes; links between two blocks tie the blocks' own components.
+
+    `own` are the links inside the blocks that meet in pairs (side not 0). Each is found, and kept, where
+    its block meets itself, so a pair of blocks adds no more links than their components need.
+    """
+    ends, (a, b) = node[np.stack(near)], stars(node[own[0]], node[own[1]])
+    if len(a):
+        at = np.minimum(np.searchsorted(a, ends), len(a) - 1)
+        ends = np.where((a[at] == ends) & (side[near[0]] != 0), b[at], ends)
+    return stars(*ends)
+
+
 def _wide_link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Links of posting lists (list, i, j, node, side, lo, hi), which come sorted by list."""
+    """Links of posting lists (list, i, j, node, side, lo, hi), which come sorted by list.
+
+    A group of near texts meets in many lists. In each its links lead to the smallest node there, so
+    most lists give the same ones, and links grow with the texts of a group, not with their pairs.
+    """
     held: list[np.ndarray] | None = None
 
     def done(cols: list[np.ndarray]) -> pa.RecordBatch:
         cuts = np.flatnonzero(np.any([c[1:] != c[:-1] for c in cols[:3]], axis=0)) + 1
         starts = np.concatenate([[0], cuts])
-        a, b = _wide_pairs(starts, np.diff(np.append(starts, len(cols[0]))), cols[4], cols[5].view(np.uint64), cols[6].view(np.uint64))
-        both = np.unique(np.sort(np.stack([cols[3][a], cols[3][b]], 1), 1), axis=0)
-        return pa.record_batch([pa.array(both[:, 0]), pa.array(both[:, 1])], schema=_LINK)
+        size = np.diff(np.append(starts, len(cols[0])))
+        node, side, lo, hi = cols[3], cols[4], cols[5].view(np.uint64), cols[6].view(np.uint64)
+        near, own = tuple(_wide_pairs(starts, size, side, lo, hi)), (np.zeros(0, np.int64),) * 2
+        if side.any():
+            group = np.repeat(np.arange(len(starts)), size) * 2 + (side > 0)
+            order = np.argsort(group, kind="stable")
+            order = order[side[order] != 0]
+            starts = np.flatnonzero(np.diff(group[order], prepend=-1))
+            own = tuple(order[x] for x in _wide_pairs(starts, np.diff(np.append(starts, len(order))), np.zeros(len(order), np.int8), lo[order], hi[order]))
+        return pa.record_batch([pa.array(x) for x in thinned(node, side, near, own)], schema=_LINK)
 
     for batch in batches:
         cols = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
@@ -257,12 +296,19 @@ def _wide_link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield done(held)
 
 
+def _starred(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        yield pa.record_batch([pa.array(x) for x in stars(*(c.to_numpy(zero_copy_only=False) for c in batch.columns))], schema=_LINK)
+
+
 def wide_links(nodes: DataFrame) -> DataFrame:
     """Links (a, b) between `nodes(node, prints)` that share two bytes of a group and are near in their first fingerprints.
 
-    Lists longer than BLOCK are dealt out in pairs of blocks. Links inside a list may be thinned to a
-    forest, so connectedness is that of all. No links where there are no nodes; nodes must be
-    distinct and not null.
+    Lists longer than BLOCK are dealt out in pairs of blocks. Links of the lists that a task holds at
+    once are replaced by links to the smallest node of each component, and those of two blocks by
+    links between their components; then the links that start at a node meet and are thinned once
+    more. Connectedness is that of all. No links where there are no nodes; nodes must be distinct
+    and not null.
     """
     postings = batched(nodes.select("node", "prints"), _wide_postings, "list int, node long, lo long, hi long")
     crowded = materialise(postings.groupBy("list").agg(F.count("*").alias("n")).where(F.col("n") > BLOCK).select("list", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks")), "wide-lists")
@@ -272,7 +318,8 @@ def wide_links(nodes: DataFrame) -> DataFrame:
     dealt = known.select("list", "node", "lo", "hi", block, other)
     dealt = dealt.select("list", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "node", F.signum(F.col("own") - F.col("other")).cast("int").alias("side"), "lo", "hi")
     dealt = dealt.repartition("list", "i", "j").sortWithinPartitions("list", "i", "j")
-    return batched(dealt, _wide_link, "a long, b long").distinct()
+    found = batched(dealt, _wide_link, "a long, b long")
+    return batched(found.repartition("a").sortWithinPartitions("a"), _starred, "a long, b long").distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
